@@ -45,7 +45,7 @@ RELATIONS = {
     "doc": "SELECT doc_id AS d, lang AS l, source AS s FROM documents",
     "lab": "SELECT DISTINCT doc_id AS d, quality::BIGINT AS q, toxic::BIGINT AS t FROM labels",
     "next": "SELECT DISTINCT a, b FROM (SELECT role AS a, lead(role) OVER (PARTITION BY conv_id ORDER BY turn) AS b FROM conversations) x WHERE b IS NOT NULL",
-    "token": "SELECT DISTINCT item_id AS item, unnest(regexp_split_to_array(lower(text), '[^a-z]+')) AS tok FROM benchmark",
+    "token": "SELECT DISTINCT item, tok FROM (SELECT item_id AS item, unnest(regexp_split_to_array(lower(text), '[^a-z]+')) AS tok FROM benchmark) x WHERE tok <> ''",
 }
 COLUMNS = {"edge": ("u", "w"), "nothing": ("u", "w"), "reg": ("r", "name"), "nat": ("n", "r"), "cust": ("c", "n"), "supp": ("s", "n"), "ord": ("o", "c"), "li": ("o", "s"), "sp": ("s", "p"), "sp_sel": ("s", "p"), "lips": ("o", "p", "s"), "brand": ("p", "b"), "psize": ("p", "z"), "did": ("u", "t"), "did_sparse": ("u", "t"), "doc": ("d", "l", "s"), "lab": ("d", "q", "t"), "next": ("a", "b"), "token": ("item", "tok")}
 
@@ -163,8 +163,8 @@ _add("snowflake", W.snowflake, ORACLES.pop("snowflake"), ("straightforward", "ea
 _rule("copurchase_brand", "ans(b) <- lips(o, p, s), lips(o, p2, s), brand(p, b), brand(p2, b)", W.copurchase, ("straightforward", "early", "bucket"))
 _add("varied_atoms", W.varied, naive_oracle(parse_rule("ans(n, b) <- supp(s, n), sp_sel(s, p), brand(p, b), psize(p, z), supp(s2, n), sp_sel(s2, p2), psize(p2, z)")), ("straightforward", "early", "bucket", "treedec"))
 _add("event_ladder2", lambda spark, d: W.event_ladder(spark, d, 2), "SELECT DISTINCT event_type AS t0 FROM events", ("early", "bucket", "treedec"))
-_add("event_ladder4", lambda spark, d: W.event_ladder(spark, d, 4), None, ("early", "bucket", "treedec"))
-_add("event_ladder3_sparse", lambda spark, d: W.event_ladder(spark, d, 2, True), naive_oracle(parse_rule("ans(t0) <- did_sparse(u0, t0), did_sparse(u1, t1), did_sparse(u0, t1), did_sparse(u1, t0)")), ("straightforward", "early", "bucket"))
+_add("event_ladder4", lambda spark, d: W.event_ladder(spark, d, 4), nested_oracle(parse_rule("ans(t0) <- did(u0, t0), did(u1, t1), did(u0, t1), did(u1, t0), did(u2, t2), did(u1, t2), did(u2, t1), did(u3, t3), did(u2, t3), did(u3, t2)")), ("early", "bucket", "treedec"))
+_add("event_ladder2_sparse", lambda spark, d: W.event_ladder(spark, d, 2, True), naive_oracle(parse_rule("ans(t0) <- did_sparse(u0, t0), did_sparse(u1, t1), did_sparse(u0, t1), did_sparse(u1, t0)")), ("straightforward", "early", "bucket"))
 _add("doc_meta", W.doc_metadata, _with(parse_rule("ans(l) <- doc(d, l, s), lab(d, q, t)"), "SELECT DISTINCT l, q FROM (SELECT l, q, t FROM doc JOIN lab ON doc.d = lab.d) s"), ("early", "reorder", "bucket", "treedec"))
 for _n in (3, 8):
     _add(f"role_path{_n}", partial(lambda spark, d, n: W.role_path(spark, d, n), n=_n), naive_oracle(parse_rule("ans(x0) <- " + ", ".join(f"next(x{i}, x{i + 1})" for i in range(_n)))))
@@ -301,8 +301,8 @@ ORACLES["mcs_order_steps"] = "SELECT * FROM (VALUES (1::BIGINT, 'A'), (2, 'B'),
 ORACLES["bucket_trace"] = """
 WITH edge AS (SELECT a.r_regionkey AS u, b.r_regionkey AS w FROM region a, region b WHERE a.r_regionkey < 3 AND b.r_regionkey < 3 AND a.r_regionkey <> b.r_regionkey),
 e AS (SELECT DISTINCT u AS c FROM edge), d AS (SELECT DISTINCT x.u AS c, y.w AS a FROM edge x JOIN edge y ON x.w = y.u),
-c AS (SELECT DISTINCT ab.u AS a, ab.w AS b FROM edge ab JOIN edge bc ON ab.w = bc.u JOIN d ON d.c = bc.w AND d.a = ab.u JOIN e ON e.c = bc.w),
-b AS (SELECT DISTINCT a FROM c)
+c AS (SELECT DISTINCT d.a, bc.u AS b FROM edge bc JOIN d ON d.c = bc.w JOIN e ON e.c = bc.w),
+b AS (SELECT DISTINCT c.a FROM c JOIN edge ab ON ab.u = c.a AND ab.w = c.b)
 SELECT * FROM (VALUES (1::BIGINT, 'bucket E', 2::BIGINT, 1::BIGINT, (SELECT count(*) FROM e)), (2, 'bucket D', 3, 2, (SELECT count(*) FROM d)),
   (3, 'bucket C', 3, 2, (SELECT count(*) FROM c)), (4, 'bucket B', 2, 1, (SELECT count(*) FROM b)), (5, 'answer', 1, 1, (SELECT count(*) FROM b))) t(step, label, scope, arity, n_rows)"""
 
