@@ -224,14 +224,15 @@ def components(docs: DataFrame, width: int = WORDS, percent: int = PERCENT, band
     classes = stage(alive.groupBy("set_hi", "set_lo").agg(F.min("doc_id").alias("rep"), F.any_value("bands").alias("bands")), "set-classes")
     banded = classes.select("rep", F.explode("bands").alias("band"))
     buckets = banded.groupBy("band").agg(F.min("rep").alias("hub"), F.count(F.lit(1)).alias("n")).where("n > 1").drop("n")
-    shared = banded.join(buckets, "band").select(F.col("rep").alias("a"), F.col("hub").alias("b"))
+    # both sides follow the input, so they are merged at every size: no switch of plan with the size of the table
+    shared = banded.join(buckets.hint("merge"), "band").select(F.col("rep").alias("a"), F.col("hub").alias("b"))
     families = stage(connected(shared, "families"), "family-members")
     sizes = families.groupBy("root").agg(F.ceil(F.count(F.lit(1)) / block).cast("int").alias("n_blocks"))
     members = families.join(sizes, "root").select(
         "node", F.col("root").alias("family"), "n_blocks", F.pmod(F.xxhash64("node"), F.col("n_blocks")).cast("int").alias("block"))
     other = F.explode(F.sequence(F.lit(0), F.col("n_blocks") - 1)).alias("other")
     texts = docs.select(F.col("doc_id").cast("long").alias("node"), F.col("text").cast("string").alias("text"))
-    pairs = members.join(texts, "node").select("family", "block", "node", "text", other).select(
+    pairs = members.join(texts.hint("merge"), "node").select("family", "block", "node", "text", other).select(
         "family", F.least("block", "other").alias("i"), F.greatest("block", "other").alias("j"), "block", "node", "text")
     found = pairs.repartition("family", "i", "j").sortWithinPartitions("family", "i", "j").transform(mapped, _verified(width, percent), "a long, b long")
     parts = stage(connected(found, "components"), "component-members")
