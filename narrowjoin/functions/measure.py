@@ -12,7 +12,7 @@ from pyspark.sql import DataFrame, Row, SparkSession
 from pyspark.sql import functions as F
 
 from narrowjoin.model import Catalog, ConjunctiveQuery
-from narrowjoin.operators.execute import bind_atom, common_types, fold, join_step, project, run
+from narrowjoin.operators.execute import bind_atom, common_types, fold, join_step, joined_variables, project, run
 from narrowjoin.plans.methods import JoinProject, PlanNode, Scan, inner_nodes, make_plan, plan_width
 
 
@@ -107,7 +107,7 @@ def trace(q: ConjunctiveQuery, catalog: Catalog, plan: PlanNode) -> list[Step]:
     for n in inner_nodes(plan):
         if isinstance(n, Scan):
             a = q.atoms[n.atom]
-            made[id(n)] = bind_atom(a, catalog[a.relation], n.out, q.variables, types, n.dedupe)
+            made[id(n)] = bind_atom(a, catalog[a.relation], n.out, joined_variables(q), types, n.dedupe)
             continue
         assert isinstance(n, JoinProject)
         df = made.pop(id(n.children[0]))

@@ -33,6 +33,15 @@ def common_types(q: ConjunctiveQuery, catalog: Catalog) -> dict[str, T.DataType]
     return out
 
 
+def joined_variables(q: ConjunctiveQuery) -> list[str]:
+    """Variables of two atoms or more: those that NULL can't satisfy."""
+    often: dict[str, int] = {}
+    for a in q.atoms:
+        for v in a.variables:
+            often[v] = often.get(v, 0) + 1
+    return [v for v, n in often.items() if n > 1]
+
+
 def bind_atom(atom: Atom, relation: Relation, out: Iterable[str] | None = None, joined: Iterable[str] = (), types: dict[str, T.DataType] | None = None, dedupe: bool = False) -> DataFrame:
     """An atom's rows under its variables: constants and repeated variables select, unused columns go.
 
@@ -90,11 +99,7 @@ def fold(plan: PlanNode, q: ConjunctiveQuery, catalog: Catalog, hint: str | None
     """
     q.check(catalog)
     types = common_types(q, catalog)
-    often: dict[str, int] = {}
-    for a in q.atoms:
-        for v in a.variables:
-            often[v] = often.get(v, 0) + 1
-    joined = [v for v, n in often.items() if n > 1]
+    joined = joined_variables(q)
     nodes = inner_nodes(plan)
     parent = {id(c): n for n in nodes if isinstance(n, JoinProject) for c in n.children}
     made: dict[int, DataFrame] = {}

@@ -10,7 +10,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from narrowjoin.model import Atom, Catalog, ConjunctiveQuery, Const, QueryError, Relation
-from narrowjoin.operators.execute import bind_atom, common_types, fold, join_step, run
+from narrowjoin.operators.execute import bind_atom, common_types, fold, join_step, joined_variables, run
 from narrowjoin.plans import structure as S
 from narrowjoin.plans.methods import JoinProject, PlanNode, Scan, inner_nodes, plan_bucket, plan_join_tree
 
@@ -25,7 +25,7 @@ def count_solutions(q: ConjunctiveQuery, catalog: Catalog, order: str | Sequence
     plan = plan_bucket(q, order)
     types = common_types(q, catalog)
     one = F.lit(1).cast("decimal(38,0)")
-    joined = list(q.variables)
+    joined = joined_variables(q)
     made: dict[int, DataFrame] = {}
     for n in inner_nodes(plan):
         if isinstance(n, Scan):
@@ -74,7 +74,7 @@ def semijoin_reduced(q: ConjunctiveQuery, catalog: Catalog) -> dict[int, DataFra
     if ears is None:
         raise QueryError("the query is cyclic; semijoins alone do not reduce it fully")
     types = common_types(q, catalog)
-    rows = {i: bind_atom(a, catalog[a.relation], None, q.variables, types) for i, a in enumerate(q.atoms)}
+    rows = {i: bind_atom(a, catalog[a.relation], None, joined_variables(q), types) for i, a in enumerate(q.atoms)}
 
     def reduce(i: int, by: int) -> None:
         shared = [v for v in q.atoms[i].variables if v in q.atoms[by].variables]

@@ -32,9 +32,14 @@ def stream_cq(q: ConjunctiveQuery, stream_atom: str, stream: DataFrame, catalog:
     return stream.writeStream.foreachBatch(batch)
 
 
+def _timed(stream: DataFrame, time: str) -> DataFrame:
+    """Event times as timestamps with a zone, which watermarks ask for (the session's zone where a table has none)."""
+    return stream.withColumn(time, F.col(time).cast("timestamp")) if stream.schema[time].dataType.typeName() == "timestamp_ntz" else stream
+
+
 def distinct_within(stream: DataFrame, time: str, keys: list[str], late: str = "10 minutes") -> DataFrame:
     """Duplicate removal whose state is bounded by the watermark; later rows are dropped and counted by the state metrics."""
-    return stream.withWatermark(time, late).dropDuplicatesWithinWatermark(keys)
+    return _timed(stream, time).withWatermark(time, late).dropDuplicatesWithinWatermark(keys)
 
 
 def windowed(stream: DataFrame, time: str, size: str, slide: str | None = None, session: bool = False, name: str = "w") -> DataFrame:
@@ -45,7 +50,7 @@ def windowed(stream: DataFrame, time: str, size: str, slide: str | None = None,
 
 def interval_join(left: DataFrame, right: DataFrame, on: str, left_time: str, right_time: str, within: str, late: str = "10 minutes") -> DataFrame:
     """Two event streams joined where the right row follows the left within an interval; both sides forget by watermark."""
-    a = left.withWatermark(left_time, late).alias("a")
-    b = right.withWatermark(right_time, late).alias("b")
+    a = _timed(left, left_time).withWatermark(left_time, late).alias("a")
+    b = _timed(right, right_time).withWatermark(right_time, late).alias("b")
     span = F.expr(f"b.{right_time} >= a.{left_time} AND b.{right_time} <= a.{left_time} + INTERVAL {within}")
     return a.join(b, (F.col(f"a.{on}") == F.col(f"b.{on}")) & span)

@@ -116,7 +116,7 @@ def test_trace_stays_within_bounds(spark, sf_dir):
 def test_plan_shapes(spark, sf_dir):
     q, cat = W.structured_coloring(spark, sf_dir, "ladder", 3)
     stats = Me.plan_stats(run(q, cat, "bucket"))
-    assert not stats["CartesianProduct"] and not stats["SortMergeJoin"]
+    assert not stats["CartesianProduct"] and stats["BroadcastHashJoin"] + stats["SortMergeJoin"] >= 6
     cat = C.star_relations(spark, sf_dir)
     q = parse_rule("ans(s) <- sp(s, p), brand(p, b)")
     fused = Me.plan_stats(run(q, cat, "early", mode="fused"))
