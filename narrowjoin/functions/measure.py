@@ -5,7 +5,8 @@ from __future__ import annotations
 import re
 import time
 import uuid
-from collections.abc import Callable, Sequence
+from collections.abc import Callable, Iterator, Sequence
+from contextlib import contextmanager
 from dataclasses import asdict, dataclass, field
 
 from pyspark.sql import DataFrame, Row, SparkSession
@@ -99,6 +100,34 @@ def measure(q: ConjunctiveQuery, catalog: Catalog, method: str, timeout_s: float
     return report
 
 
+@contextmanager
+def planner(spark: SparkSession, **settings: object) -> Iterator[None]:
+    """Planner settings for a while, by the last part of their names' paths: ``cbo_enabled=True``, ``cbo_joinReorder_enabled=True``."""
+    keys = {f"spark.sql.{k.replace('_', '.')}": str(v).lower() for k, v in settings.items()}
+    before = {k: spark.conf.get(k, None) for k in keys}
+    try:
+        for k, v in keys.items():
+            spark.conf.set(k, v)
+        yield
+    finally:
+        for k, v in before.items():
+            if v is None:
+                spark.conf.unset(k)
+            else:
+                spark.conf.set(k, v)
+
+
+def compile_study(spark: SparkSession, catalog: Catalog, queries: Sequence[tuple[float, ConjunctiveQuery]], cost_based: bool = False) -> DataFrame:
+    """Compile seconds of naive and straightforward for queries of growing density, with or without cost-based reordering."""
+    rows = []
+    with planner(spark, cbo_enabled=cost_based, cbo_joinReorder_enabled=cost_based):
+        for density, q in queries:
+            for m in ("naive", "straightforward"):
+                df = run(q, catalog, m)
+                rows.append((density, m, len(q.atoms), sum(compile_phases(df).values())))
+    return spark.createDataFrame(rows, "density double, method string, atoms long, compile_s double")
+
+
 def trace(q: ConjunctiveQuery, catalog: Catalog, plan: PlanNode) -> list[Step]:
     """Rows and arity after each step, one job for each: the intermediate sizes that the methods are about."""
     types = common_types(q, catalog)

@@ -8,7 +8,7 @@ from functools import partial
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from narrowjoin.functions.measure import pivot_report, rollup_report, trace
+from narrowjoin.functions.measure import compile_study, pivot_report, rollup_report, trace
 from narrowjoin.model import ConjunctiveQuery, occurrences, pick_free
 from narrowjoin.operators import extend
 from narrowjoin.operators.execute import run, run_sql
@@ -18,6 +18,7 @@ from narrowjoin.plans import structure as S
 from narrowjoin.sources import catalog as C
 from narrowjoin.sources import instances as I
 from narrowjoin.sources import workloads as W
+from narrowjoin.sources.dataframe_front import from_dataframe
 from narrowjoin.sources.frontend import parse_rule
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -347,3 +348,27 @@ def contained(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 QUERIES["containment"] = contained
 ORACLES["containment"] = "SELECT * FROM (VALUES ('triangle in path', TRUE), ('path in triangle', FALSE), ('fat query minimises to two atoms', TRUE)) t(claim, holds)"
+
+
+def compile_growth(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Atoms and compiled plans of 3-SAT over five variables at integral densities; the seconds are left to the bench."""
+    cat = C.truth_relations(spark, C.table(spark, sf_dir, "region"), 3)
+    made = [(float(d), I.sat_query(I.random_clauses(3, 5, 5 * d))) for d in (1, 2, 3)]
+    return compile_study(spark, cat, made).select(F.col("density").cast("long").alias("density"), "method", "atoms", (F.col("compile_s") > 0).alias("compiled"))
+
+
+QUERIES["compile_growth"] = compile_growth
+ORACLES["compile_growth"] = "SELECT d::BIGINT AS density, m AS method, (5 * d)::BIGINT AS atoms, TRUE AS compiled FROM (VALUES (1), (2), (3)) t(d), (VALUES ('naive'), ('straightforward')) u(m)"
+
+
+def frame_front(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """An ordinary DataFrame, read back as a query and run by bucket elimination."""
+    t = C.load_catalog(spark, sf_dir, ["nation", "supplier", "customer", "orders"])
+    df = (t["customer"].join(t["orders"], F.col("c_custkey") == F.col("o_custkey")).join(t["supplier"], F.col("s_nationkey") == F.col("c_nationkey"))
+          .join(t["nation"], F.col("n_nationkey") == F.col("s_nationkey")).where(F.col("o_orderstatus") == "F").select("n_name", "c_mktsegment").distinct())
+    q, cat = from_dataframe(df)
+    return run(q, cat, "bucket", leaf_project=True)
+
+
+QUERIES["frame_front_bucket"] = frame_front
+ORACLES["frame_front_bucket"] = "SELECT DISTINCT n_name, c_mktsegment FROM customer JOIN orders ON c_custkey = o_custkey JOIN supplier ON s_nationkey = c_nationkey JOIN nation ON n_nationkey = s_nationkey WHERE o_orderstatus = 'F'"

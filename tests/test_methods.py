@@ -16,6 +16,7 @@ from narrowjoin.plans import sqltext
 from narrowjoin.sources import catalog as C
 from narrowjoin.sources import instances as I
 from narrowjoin.sources import workloads as W
+from narrowjoin.sources.dataframe_front import from_dataframe
 from narrowjoin.sources.frontend import parse_rule
 
 
@@ -212,3 +213,21 @@ def test_run_sql(spark, sf_dir):
     for text in (sqltext.explicit(q, cols), sqltext.of_plan(M.plan_early(q), q, cols)):
         assert rows(run_sql(text, q, cat)) == [(0,), (1,), (2,)]
     assert "distinct" in M.explain_text(M.plan_bucket(q), q)
+
+
+def test_frames_as_queries(spark):
+    r = spark.createDataFrame([(1, 2), (2, 3), (3, None), (2, 2)], "a long, b long")
+    s = spark.createDataFrame([(2, "x"), (3, "y")], "c long, d string")
+    for df in (r.join(s, r.b == s.c).where("d = 'x'").select("a").distinct(), r.join(s, r.a == s.c).select(F.col("a").alias("k"), "d").distinct(), r.where("a = b").select("a").distinct(), r.crossJoin(s).select("a", "d").distinct()):
+        q, cat = from_dataframe(df)
+        assert rows(run(q, cat, "bucket")) == rows(df) == rows(run(q, cat, "naive"))
+    for bad in (r.select("a"), r.groupBy("a").count().distinct(), r.join(s, r.a < s.c).select("a").distinct(), r.select((r.a + 1).alias("z")).distinct(), r.join(s, r.a == s.c, "left").select("a").distinct()):
+        with pytest.raises(QueryError):
+            from_dataframe(bad)
+
+
+def test_planner_settings_are_put_back(spark):
+    before = spark.conf.get("spark.sql.cbo.enabled")
+    with Me.planner(spark, cbo_enabled=True):
+        assert spark.conf.get("spark.sql.cbo.enabled") == "true"
+    assert spark.conf.get("spark.sql.cbo.enabled") == before
