@@ -131,7 +131,8 @@ def connected(edges: DataFrame, name: str) -> DataFrame:
     seen = None
     for turn in range(1, 64):
         both = now.union(now.select("b", "a"))
-        small = both.groupBy("a").agg(F.least(F.min("b"), F.first("a")).alias("m"))
+        # written, so that both sides of the join come from exchanges and Spark can split a hub with very many neighbours
+        small = stage(both.groupBy("a").agg(F.least(F.min("b"), F.first("a")).alias("m")), f"{name}-least-{turn}")
         hung = both.join(small, "a").where("b > a").select(F.col("b").alias("a"), F.col("m").alias("b")).distinct()
         least = hung.groupBy("a").agg(F.min("b").alias("m"))
         now = stage(hung.join(least, "a").select(F.explode(F.array(F.struct("a", F.col("m").alias("b")), F.struct(F.col("b").alias("a"), F.col("m").alias("b")))).alias("e")).select("e.*").where("a <> b").distinct(), f"{name}-{turn}")
