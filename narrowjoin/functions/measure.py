@@ -9,7 +9,7 @@ from collections.abc import Callable, Iterator, Sequence
 from contextlib import contextmanager
 from dataclasses import asdict, dataclass, field
 
-from pyspark.sql import DataFrame, Row, SparkSession
+from pyspark.sql import DataFrame, Row, SparkSession, Window
 from pyspark.sql import functions as F
 
 from narrowjoin.model import Catalog, ConjunctiveQuery
@@ -173,6 +173,22 @@ def rollup_report(points: DataFrame) -> DataFrame:
     return points.rollup("method", "n").agg(F.median("execute_s").alias("median_s"), F.count(F.lit(1)).alias("runs"))
 
 
+def cube_report(points: DataFrame) -> DataFrame:
+    """Every combination of method and order, each alone, and all together."""
+    return points.cube("method", "n").agg(F.median("execute_s").alias("median_s"), F.count(F.lit(1)).alias("runs"))
+
+
+def speedups(points: DataFrame) -> DataFrame:
+    """Within an order, each method against the next slower one; within a method, growth from the order before and the
+    largest value so far."""
+    by_n = Window.partitionBy("n").orderBy("execute_s", "method")
+    by_m = Window.partitionBy("method").orderBy("n")
+    return points.select(
+        "method", "n", "execute_s", F.rank().over(by_n).alias("place"), (F.lead("execute_s").over(by_n) / F.col("execute_s")).alias("to_next"),
+        (F.col("execute_s") / F.lag("execute_s").over(by_m)).alias("growth"),
+        F.max("execute_s").over(by_m.rowsBetween(Window.unboundedPreceding, Window.currentRow)).alias("running_max"))
+
+
 def pivot_report(points: DataFrame, methods: Sequence[str]) -> DataFrame:
     return points.groupBy("n").pivot("method", list(methods)).agg(F.median("execute_s"))
 

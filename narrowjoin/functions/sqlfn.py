@@ -8,9 +8,10 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from narrowjoin.model import Graph
 from narrowjoin.plans.methods import make_plan, plan_width, scopes
 from narrowjoin.sources.frontend import parse_rule
-from narrowjoin.sources.instances import structured_graph
+from narrowjoin.sources.instances import coloring_query, structured_graph
 
 
 class GraphEdges:
@@ -50,3 +51,19 @@ def plan_many(rules: DataFrame, method: str = "bucket") -> DataFrame:
             yield pd.DataFrame({"rule_id": b["rule_id"], "n_atoms": [len(q.atoms) for q in qs], "width": [plan_width(make_plan(q, method)) for q in qs]})
 
     return rules.select("rule_id", "rule").mapInPandas(work, "rule_id long, n_atoms long, width long")
+
+
+def widths_by_graph(edges: DataFrame, method: str = "bucket") -> DataFrame:
+    """Many small graphs in one table (graph_id, place, a, b): order, size and width of each one's colouring query.
+
+    A group is one query's text, so it is small by nature; groups are planned in parallel.
+    """
+
+    def work(g: pd.DataFrame) -> pd.DataFrame:
+        g = g.sort_values("place")
+        pairs = tuple(zip(g["a"], g["b"], strict=True))
+        graph = Graph(tuple(dict.fromkeys(v for e in pairs for v in e)), pairs)
+        width = plan_width(make_plan(coloring_query(graph), method))
+        return pd.DataFrame({"graph_id": [int(g["graph_id"].iloc[0])], "vertices": [graph.order], "edges": [len(pairs)], "width": [width]})
+
+    return edges.groupBy("graph_id").applyInPandas(work, "graph_id long, vertices long, edges long, width long")

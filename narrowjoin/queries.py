@@ -8,7 +8,8 @@ from functools import partial
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from narrowjoin.functions.measure import compile_study, pivot_report, rollup_report, trace
+from narrowjoin.functions.measure import compile_study, cube_report, pivot_report, rollup_report, speedups, trace
+from narrowjoin.functions.sqlfn import widths_by_graph
 from narrowjoin.model import ConjunctiveQuery, occurrences, pick_free
 from narrowjoin.operators import extend
 from narrowjoin.operators.execute import run, run_sql
@@ -142,16 +143,21 @@ for _f, _n in (("ladder", 5), ("apath", 5), ("augladder", 3), ("circladder", 3))
     _count(_f, _n)
 
 
-def _walk(hops: int) -> None:
+def _walk(hops: int, selective: bool = True) -> None:
+    """Over returned bulk lines, by the baseline too where it ends; or over all lines, by the structural methods."""
+    r = "sp_sel" if selective else "sp"
     atoms = []
     for i in range(hops):
-        atoms += [f"sp_sel(s{i}, p{i})", f"sp_sel(s{i + 1}, p{i})"]
+        atoms += [f"{r}(s{i}, p{i})", f"{r}(s{i + 1}, p{i})"]
     q = parse_rule(f"ans(s0) <- {', '.join(atoms)}")
-    _add(f"walk{hops}", lambda spark, d: W.supplier_walk(spark, d, hops), nested_oracle(q), ("straightforward", "early", "bucket") if hops < 4 else ("early", "bucket"))
+    methods = ("straightforward", "early", "bucket") if selective and hops < 4 else ("early", "bucket")
+    _add(f"walk{hops}" + "_all" * (not selective), lambda spark, d: W.supplier_walk(spark, d, hops, selective), nested_oracle(q), methods)
 
 
 for _h in (2, 3, 4):
     _walk(_h)
+for _h in (2, 3):
+    _walk(_h, False)
 
 
 def _rule(name: str, text: str, make: Callable[[SparkSession, str], W.Workload], methods) -> None:
@@ -201,8 +207,10 @@ WITH RECURSIVE pairs AS (
 e AS (SELECT a, b FROM pairs ORDER BY n DESC, a, b LIMIT 12),
 """
 _SIMILAR = """
-WITH RECURSIVE v AS (SELECT vec_id, embedding::DOUBLE[] AS x FROM embeddings WHERE vec_id < 12),
-e AS (SELECT p.vec_id AS a, q.vec_id AS b FROM v p JOIN v q ON p.vec_id < q.vec_id WHERE list_cosine_similarity(p.x, q.x) > 0.22),
+WITH RECURSIVE x AS (SELECT label, unnest(embedding)::DOUBLE AS v, generate_subscripts(embedding, 1) AS i FROM embeddings),
+m AS (SELECT label, i, avg(v) AS v FROM x GROUP BY ALL),
+l AS (SELECT label, list(v ORDER BY i) AS e FROM m GROUP BY label),
+e AS (SELECT p.label AS a, q.label AS b FROM l p JOIN l q ON p.label < q.label ORDER BY list_cosine_similarity(p.e, q.e) DESC, a, b LIMIT 12),
 """
 #: Colours one vertex after another; a state is the list of colours so far.
 _COLOURED = """
@@ -372,3 +380,47 @@ def frame_front(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 QUERIES["frame_front_bucket"] = frame_front
 ORACLES["frame_front_bucket"] = "SELECT DISTINCT n_name, c_mktsegment FROM customer JOIN orders ON c_custkey = o_custkey JOIN supplier ON s_nationkey = c_nationkey JOIN nation ON n_nationkey = s_nationkey WHERE o_orderstatus = 'F'"
+
+
+def method_cube(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return cube_report(_measured(spark))
+
+
+def method_speedups(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return speedups(_measured(spark)).select("method", "n", "place", F.round("to_next", 6).alias("to_next"), F.round("growth", 6).alias("growth"), "running_max")
+
+
+QUERIES |= {"method_cube": method_cube, "method_speedups": method_speedups}
+ORACLES["method_cube"] = f"SELECT method, n, median(coalesce(w::DOUBLE, 2 * n + 1)) AS median_s, count(*) AS runs FROM {_POINTS} GROUP BY CUBE (method, n)"
+ORACLES["method_speedups"] = f"""
+WITH p AS (SELECT method, n, coalesce(w::DOUBLE, 2 * n + 1) AS s FROM {_POINTS})
+SELECT method, n, rank() OVER (PARTITION BY n ORDER BY s, method)::INTEGER AS place, round(lead(s) OVER (PARTITION BY n ORDER BY s, method) / s, 6) AS to_next,
+       round(s / lag(s) OVER (PARTITION BY method ORDER BY n), 6) AS growth, max(s) OVER (PARTITION BY method ORDER BY n ROWS UNBOUNDED PRECEDING) AS running_max
+FROM p"""
+
+
+def graph_widths(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Ladders and paths of orders 3 to 6 planned in parallel from one table of edges."""
+    rows = [(100 * k + n, i, a, b) for k, f in enumerate(("apath", "ladder")) for n in (3, 4, 5, 6) for i, (a, b) in enumerate(I.structured_graph(f, n).edges)]
+    return widths_by_graph(spark.createDataFrame(rows, "graph_id long, place long, a string, b string"), "early")
+
+
+QUERIES["graph_widths"] = graph_widths
+ORACLES["graph_widths"] = """
+SELECT (100 * k + n)::BIGINT AS graph_id, (2 * n)::BIGINT AS vertices, (CASE k WHEN 0 THEN 2 * n - 1 ELSE 3 * n - 2 END)::BIGINT AS edges, (3 + k)::BIGINT AS width
+FROM (VALUES (0), (1)) a(k), (VALUES (3), (4), (5), (6)) b(n)"""
+_add("golden", W.golden, naive_oracle(GOLDEN), ("random",))
+
+
+def _searched(search: Callable) -> Query:
+    """Cost-based search over left-deep orders with table statistics, then the straightforward plan along it."""
+    def query(spark: SparkSession, sf_dir: str) -> DataFrame:
+        q, cat = W.same_nation_cycle(spark, sf_dir)
+        sizes = {n: cat[n].df.count() for n in dict.fromkeys(a.relation for a in q.atoms)}
+        return run(q.with_atoms(search(q, sizes, extend.domain_sizes(q, cat, exact=False))), cat, "straightforward")
+    return query
+
+
+for _s in (extend.order_genetic, extend.order_annealing):
+    QUERIES[f"same_nation_cycle_{_s.__name__}"] = _searched(_s)
+    ORACLES[f"same_nation_cycle_{_s.__name__}"] = ORACLES["same_nation_cycle_bucket"]

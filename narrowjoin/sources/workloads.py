@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from collections.abc import Sequence
+from collections.abc import Callable, Sequence
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -50,17 +50,23 @@ def trade_coloring(spark: SparkSession, sf_dir: str, top: int = 30, k: int = 3)
     return coloring(spark, sf_dir, trade_graph(spark, sf_dir, top), k=k)
 
 
-def similarity_pairs(vectors: DataFrame, vertices: int, threshold: float) -> DataFrame:
-    """Pairs of the first vectors whose cosine is above the threshold, over doubles."""
-    v = vectors.where(F.col("vec_id") < vertices).select("vec_id", F.transform("embedding", lambda x: x.cast("double")).alias("e"))
+def similarity_pairs(vectors: DataFrame, top: int) -> DataFrame:
+    """The most similar pairs of labels, by the cosine of their mean vectors over the whole table.
+
+    Vectors fold to one mean for each label by map-side aggregation; only labels, few by nature, are paired.
+    """
+    flat = vectors.where("label is not null").select("label", F.posexplode("embedding").alias("i", "x"))
+    means = flat.groupBy("label", "i").agg(F.avg(F.col("x").cast("double")).alias("x"))
+    v = means.groupBy("label").agg(F.transform(F.array_sort(F.collect_list(F.struct("i", "x"))), lambda p: p["x"]).alias("e"))
     dot = lambda x, y: F.aggregate(F.zip_with(x, y, lambda p, q: p * q), F.lit(0.0), lambda s, p: s + p)
-    a, b = v.select(F.col("vec_id").alias("a"), F.col("e").alias("x")), v.select(F.col("vec_id").alias("b"), F.col("e").alias("y"))
+    a, b = v.select(F.col("label").alias("a"), F.col("e").alias("x")), v.select(F.col("label").alias("b"), F.col("e").alias("y"))
     cosine = dot(F.col("x"), F.col("y")) / F.sqrt(dot(F.col("x"), F.col("x")) * dot(F.col("y"), F.col("y")))
-    return a.join(F.broadcast(b), F.col("a") < F.col("b")).where(cosine > threshold).select("a", "b")
+    return a.join(b, F.col("a") < F.col("b")).select("a", "b", cosine.alias("c")).orderBy(F.desc("c"), "a", "b").limit(top)
 
 
-def similarity_coloring(spark: SparkSession, sf_dir: str, vertices: int = 12, threshold: float = 0.22) -> Workload:
-    return coloring(spark, sf_dir, C.graph_from(similarity_pairs(C.table(spark, sf_dir, "embeddings"), vertices, threshold), "a", "b"))
+def similarity_coloring(spark: SparkSession, sf_dir: str, top: int = 12) -> Workload:
+    """Labels as vertices, their ``top`` most similar pairs as edges."""
+    return coloring(spark, sf_dir, C.graph_from(similarity_pairs(C.table(spark, sf_dir, "embeddings"), top), "a", "b"))
 
 
 def supplier_walk(spark: SparkSession, sf_dir: str, hops: int, selective: bool = True) -> Workload:
@@ -114,6 +120,11 @@ def shared_tokens(spark: SparkSession, sf_dir: str) -> Workload:
     return parse_rule("ans(i) <- token(i, a), token(j, a), token(j, 'the')"), C.other_relations(spark, sf_dir)
 
 
+def scale_sweep(spark: SparkSession, sf_dirs: Sequence[str], make: Callable[..., Workload], *args) -> list[tuple[str, Workload]]:  # noqa: ANN002
+    """One workload over several sizes of its tables; the query, and so the plan, is the same for all."""
+    return [(d, make(spark, d, *args)) for d in sf_dirs]
+
+
 DEGENERATE = {
     "two_components": "ans(A) <- edge(A, B), edge(C, D)",
     "two_targets_apart": "ans(A, C) <- edge(A, B), edge(C, D)",
