@@ -35,7 +35,7 @@ def test_run(spark, sf_dir):
         want[i, len(ids), hashlib.sha256(" ".join(map(str, ids)).encode()).hexdigest()] += k
     got = corpus_pipeline.run(spark, sf_dir)
     assert Counter((r["doc_id"], r["n_tokens"], r["ids_sha256"]) for r in got.collect()) == want
-    assert len(good) > 0.5 * len(rows) and len(near) < len(left)
+    assert len(good) > 0.5 * len(rows) and len(near) <= len(left) < len(good)
 
 
 def test_stages_keep_columns(spark, sf_dir):
