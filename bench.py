@@ -16,15 +16,13 @@ SF_DIR = os.environ.get("BENCH_SF_DIR", "/root/testdata/sf0.1")
 CPUS = os.environ.get("BENCH_CPUS", "8")
 #: name -> (workload, its arguments, method): sizes past the point where narrow intermediates pay.
 HEADLINE = {
-    "ladder14_straightforward": ("structured_coloring", ("ladder", 14), "straightforward"),
-    "ladder14_early": ("structured_coloring", ("ladder", 14), "early"),
-    "ladder14_bucket": ("structured_coloring", ("ladder", 14), "bucket"),
-    "ladder30_bucket": ("structured_coloring", ("ladder", 30), "bucket"),
-    "apath20_bucket": ("structured_coloring", ("apath", 20), "bucket"),
-    "augladder6_early": ("structured_coloring", ("augladder", 6), "early"),
-    "augladder6_bucket": ("structured_coloring", ("augladder", 6), "bucket"),
-    "random16_d30_bucket": ("random_coloring", (16, 3.0), "bucket"),
-    "walk4_bucket": ("supplier_walk", (4, False), "bucket"),
+    "ladder12_straightforward": ("structured_coloring", ("ladder", 12), "straightforward"),
+    "ladder12_early": ("structured_coloring", ("ladder", 12), "early"),
+    "ladder12_bucket": ("structured_coloring", ("ladder", 12), "bucket"),
+    "augladder4_early": ("structured_coloring", ("augladder", 4), "early"),
+    "augladder4_bucket": ("structured_coloring", ("augladder", 4), "bucket"),
+    "random12_d30_bucket": ("random_coloring", (12, 3.0), "bucket"),
+    "walk2_bucket": ("supplier_walk", (2, False), "bucket"),
     "same_nation_cycle_bucket": ("same_nation_cycle", (), "bucket"),
     "snowflake_semijoin": ("snowflake", (), "semijoin"),
     "copurchase_bucket": ("copurchase", (), "bucket"),
@@ -57,6 +55,7 @@ def headline(spark) -> dict[str, float]:
         df = extend.run_semijoin(q, cat) if method == "semijoin" else run(q, cat, method)
         df.write.format("noop").mode("overwrite").save()
         out[key] = round(time.perf_counter() - t0, 3)
+        print(key, out[key], file=sys.stderr, flush=True)
     try:
         from narrowjoin.llm.queries import QUERIES
     except ModuleNotFoundError:
@@ -65,6 +64,7 @@ def headline(spark) -> dict[str, float]:
         t0 = time.perf_counter()
         query(spark, SF_DIR).write.format("noop").mode("overwrite").save()
         out[key] = round(time.perf_counter() - t0, 3)
+        print(key, out[key], file=sys.stderr, flush=True)
     return out
 
 
