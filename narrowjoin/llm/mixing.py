@@ -12,8 +12,12 @@ from collections.abc import Mapping
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from narrowjoin.llm.common import stage
+
 #: A document is wanted at most so often on average; sources that would need more get this rate.
 MAX_RATE = 64.0
+#: Sources up to which the table of rates is sent to all tasks.
+BROADCAST_SOURCES = 100_000
 
 
 def source_rates(docs: DataFrame, weights: Mapping[str, float] | None = None, epochs: float = 1.0, max_rate: float = MAX_RATE) -> DataFrame:
@@ -58,7 +62,9 @@ def replicate(docs: DataFrame, weights: Mapping[str, float] | None = None, epoch
     """
     added = ("replica", "n_copies", "shuffle_key")
     base = docs.drop(*(c for c in docs.columns if c in added))
-    rates = source_rates(docs, weights, epochs, max_rate).select(F.col("source").alias("_source"), F.col("rate").alias("_rate"))
+    rates = stage(source_rates(docs, weights, epochs, max_rate).select(F.col("source").alias("_source"), F.col("rate").alias("_rate")), "source-rates")
+    # a checked bound: so many short rows go to every task, more are joined by a shuffle whose hot sources Spark splits
+    rates = F.broadcast(rates) if rates.count() <= BROADCAST_SOURCES else rates.hint("merge")
     seeded = F.lit(str(seed))
     who = F.coalesce(F.col("doc_id").cast("string"), F.lit("null"))
     drawn = base.join(rates, F.col("source").eqNullSafe(F.col("_source")))
