@@ -12,6 +12,9 @@ from pyspark.sql import DataFrame, SparkSession
 from narrowjoin.llm import exact_dedup, minhash_dedup, mixing, quality_rules, tokens
 from narrowjoin.llm.common import stage, table
 
+#: Similarity of five-word shingles from which the stage drops a near copy; the 85 of op5_minhash_dedup is that query's own.
+NEAR_PERCENT = 80
+
 
 def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     return quality_rules.keep_good(docs)
@@ -22,7 +25,7 @@ def exact_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame
 
 
 def near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    return minhash_dedup.drop_near_copies(docs)
+    return minhash_dedup.drop_near_copies(docs, percent=NEAR_PERCENT)
 
 
 def mix(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -9,7 +9,7 @@
    intersections of all pairs come from a product of incidence matrices. Only a spanning forest of the links leaves it.
 5. Connected parts of the verified links are the components.
 
-With 40 bands of 7 rows a pair at similarity 0.85 shares no band with probability 2e-7 (and less above).
+With 40 bands of 7 rows a pair at similarity 0.85 shares no band with probability 2e-7, at 0.80 with 8e-5 (and less above).
 """
 
 from __future__ import annotations
@@ -26,7 +26,7 @@ from narrowjoin.llm.common import grouped, mapped, stage, utf8
 from narrowjoin.llm.hashing import mix, window_hashes, word_codes
 
 WORDS, BANDS, ROWS = 5, 40, 7
-#: Links: 100 * intersection >= PERCENT * union.
+#: Links: 100 * intersection >= PERCENT * union. The contract of op5_minhash_dedup; the pipeline's stage passes its own.
 PERCENT = 85
 #: Members of a block; a group holds two blocks, so its memory is bounded by this and the length of texts.
 BLOCK = 128

@@ -43,3 +43,14 @@ def test_stages_keep_columns(spark, sf_dir):
     for _, step in corpus_pipeline.STAGES[:-1]:
         assert step(spark, docs, sf_dir).columns == docs.columns
         assert step(spark, docs.limit(0), sf_dir).count() == 0
+
+
+def test_near_copies_from_similarity_80(spark):
+    words = [f"w{k}" for k in range(120)]
+    edited = lambda *at: " ".join("x" + w if k in at else w for k, w in enumerate(words))
+    # 116 shingles, five changed by each edit: similarities to the first are 106 / 126 = 0.84 and 101 / 131 = 0.77
+    texts = [edited(), edited(30, 70), edited(20, 50, 90)]
+    assert [kept for _, _, _, kept in brute_near(texts, range(3), percent=80)] == [True, False, True]
+    assert all(kept for _, _, _, kept in brute_near(texts, range(3), percent=85))
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    assert sorted(r["doc_id"] for r in corpus_pipeline.near_copies(spark, docs, "").collect()) == [0, 2]
