@@ -2,7 +2,8 @@
 
 Every document of a source is repeated a Poisson number of times whose mean is the source's target repetition rate. The
 count comes from inverting the distribution at a number hashed from the seed and the id, so it does not depend on
-partitions, and no counter passes between tasks.
+partitions, and no counter passes between tasks. Above a mean of 64 it is the sum of several such counts, as a sum of
+Poisson numbers is Poisson: exp(-mean) would vanish at a mean of 745, and the steps' rounding grows with it.
 """
 
 from __future__ import annotations
@@ -14,17 +15,21 @@ from pyspark.sql import functions as F
 
 from narrowjoin.llm.common import stage
 
-#: A document is wanted at most so often on average; sources that would need more get this rate.
-MAX_RATE = 64.0
+#: Largest mean that is inverted at once.
+INVERTED = 64.0
+#: Copies of a document that are made from one array.
+RUN = 4096
 #: Sources up to which the table of rates is sent to all tasks.
 BROADCAST_SOURCES = 100_000
 
 
-def source_rates(docs: DataFrame, weights: Mapping[str, float] | None = None, epochs: float = 1.0, max_rate: float = MAX_RATE) -> DataFrame:
+def source_rates(docs: DataFrame, weights: Mapping[str, float] | None = None, epochs: float = 1.0, max_rate: float | None = None) -> DataFrame:
     """source, size (code points), rate of each source (null is a source of its own).
 
     ``weights``: target share of each source, in any unit; a source that is not named gets none. Without weights the share
-    follows the rounded square root of the size. ``epochs``: size of the mix in terms of the corpus.
+    follows the rounded square root of the size. A source without text can't fill a share and gets none; the others'
+    shares stay in proportion. ``epochs``: size of the mix in terms of the corpus. ``max_rate`` cuts rates off, and with
+    them the shares of small sources; nothing is cut unless it is given.
     """
     sizes = docs.groupBy(F.col("source").cast("string").alias("source")).agg(F.sum(F.char_length(F.coalesce(F.col("text").cast("string"), F.lit("")))).alias("size"))
     if weights is None:
@@ -33,10 +38,10 @@ def source_rates(docs: DataFrame, weights: Mapping[str, float] | None = None, ep
         share = F.lit(0.0)
         for name, w in weights.items():
             share = F.when(F.col("source") == name, F.lit(float(w))).otherwise(share)
-    sized = sizes.withColumn("share", share)
+    sized = sizes.withColumn("share", F.when(F.col("size") > 0, share).otherwise(F.lit(0)))
     total, whole = sized.agg(F.sum("size"), F.sum("share")).first()
     rate = F.col("share") * F.lit(float(total or 0) * epochs) / F.lit(float(whole or 1)) / F.greatest(F.col("size"), F.lit(1))
-    return sized.select("source", "size", F.least(F.lit(float(max_rate)), rate).alias("rate"))
+    return sized.select("source", "size", (rate if max_rate is None else F.least(F.lit(float(max_rate)), rate)).alias("rate"))
 
 
 def hashed_unit(*parts: Column) -> Column:
@@ -53,7 +58,16 @@ def poisson_count(rate: Column, u: Column) -> Column:
     return F.aggregate(F.sequence(F.lit(1), top), start, step, lambda acc: acc["n"])
 
 
-def replicate(docs: DataFrame, weights: Mapping[str, float] | None = None, epochs: float = 1.0, seed: int = 42, max_rate: float = MAX_RATE) -> DataFrame:
+def poisson_draw(rate: Column, *parts: Column) -> Column:
+    """A Poisson number of any mean, drawn by ``parts``: one inversion up to :data:`INVERTED`, else the sum of several."""
+    n = F.ceil(rate / F.lit(INVERTED)).cast("int")
+    several = F.aggregate(
+        F.sequence(F.lit(1), F.greatest(n, F.lit(1))), F.lit(0),
+        lambda acc, i: acc + poisson_count(rate / n, hashed_unit(*parts, F.lit("part"), i.cast("string"))))
+    return F.when(rate <= F.lit(INVERTED), poisson_count(rate, hashed_unit(*parts))).otherwise(several)
+
+
+def replicate(docs: DataFrame, weights: Mapping[str, float] | None = None, epochs: float = 1.0, seed: int = 42, max_rate: float | None = None) -> DataFrame:
     """``docs`` with each row repeated by its count: all columns, then replica (1, 2, ...), n_copies and shuffle_key.
 
     Documents of count 0 are left out, as the method has it. A null or empty text counts 0 for its source's size but is
@@ -68,8 +82,11 @@ def replicate(docs: DataFrame, weights: Mapping[str, float] | None = None, epoch
     seeded = F.lit(str(seed))
     who = F.coalesce(F.col("doc_id").cast("string"), F.lit("null"))
     drawn = base.join(rates, F.col("source").eqNullSafe(F.col("_source")))
-    counted = drawn.withColumn("n_copies", poisson_count(F.col("_rate"), hashed_unit(seeded, who))).where("n_copies > 0")
-    out = counted.select(*base.columns, F.explode(F.sequence(F.lit(1), F.col("n_copies"))).alias("replica"), "n_copies")
+    counted = drawn.withColumn("n_copies", poisson_draw(F.col("_rate"), seeded, who)).where("n_copies > 0")
+    # in runs, so that a document of very many copies never makes one long array
+    runs = counted.select(*base.columns, "n_copies", F.explode(F.sequence(F.lit(1), F.col("n_copies"), F.lit(RUN))).alias("_run"))
+    last = F.least(F.col("n_copies") - F.col("_run"), F.lit(RUN - 1)) + F.col("_run")
+    out = runs.select(*base.columns, F.explode(F.sequence(F.col("_run"), last)).alias("replica"), "n_copies")
     return out.withColumn("shuffle_key", F.md5(F.concat_ws(":", seeded, who, F.col("replica").cast("string"))))
 
 

@@ -347,6 +347,29 @@ def test_poisson_inversion(spark):
             assert cdf(k) > u - 1e-9 and (k == 0 or cdf(k - 1) <= u + 1e-9)
 
 
+def test_mixing_rates_above_64(spark):
+    rows = [(i, "ab" if i < 50 else "abcd" * 500 if i < 100 else "", "small" if i < 50 else "big" if i < 100 else "blank") for i in range(110)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, source string")
+    weights = {"small": 1.0, "big": 1.0, "blank": 1.0}
+    rates = {r["source"]: r["rate"] for r in mixing.source_rates(docs, weights).collect()}
+    assert rates == {"small": pytest.approx(100_100 / 200), "big": pytest.approx(0.5005), "blank": 0}
+    got = [r for r in mixing.mixed(docs, weights=weights).select("doc_id", "source", "n_copies", "replica").collect() if r["source"] == "small"]
+    per = {r["doc_id"]: r["n_copies"] for r in got}
+    assert len(per) == 50 and len(got) == pytest.approx(50 * 500.5, rel=0.03) and len(set(per.values())) > 10
+    assert {(r["doc_id"], r["replica"]) for r in got} == {(i, k) for i, n in per.items() for k in range(1, n + 1)}
+    capped = {r["source"]: r["rate"] for r in mixing.source_rates(docs, weights, max_rate=8.0).collect()}
+    assert capped["small"] == 8.0
+
+
+def test_poisson_draw_has_mean_and_variance(spark):
+    for lam in (64.5, 1000.0, 5000.0):
+        n, mean, var = spark.range(2000).select(mixing.poisson_draw(F.lit(lam), F.lit("1"), F.col("id").cast("string")).alias("k")).agg(F.count("k"), F.avg("k"), F.var_samp("k")).first()
+        assert n == 2000 and abs(mean - lam) < 5 * (lam / n) ** 0.5 and var == pytest.approx(lam, rel=0.17)
+    one, many = spark.range(1).select(mixing.poisson_draw(F.lit(3.0), F.lit("1")), mixing.poisson_count(F.lit(3.0), mixing.hashed_unit(F.lit("1")))).first()
+    assert one == many
+    assert spark.createDataFrame([(1, "x", "s")], "doc_id long, text string, source string").transform(lambda d: mixing.replicate(d, epochs=10_000.0)).agg(F.max("replica") == F.max("n_copies"), F.countDistinct("replica") == F.max("n_copies")).first() == (True, True)
+
+
 # ---- toxicity
 
 def distance(a, b):
