@@ -9,9 +9,13 @@ import zipfile
 from collections.abc import Callable, Iterator
 from pathlib import Path
 
+import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 
+#: Bytes of text that a Python task takes up at once; a longer text is a slice of its own.
+SLICE = 4 << 20
 #: ASCII white space, the only characters that separate words: [\x20\x09-\x0D]. bytes.split() cuts at exactly these.
 SPACES = " \t\n\x0b\x0c\r"
 _roots: dict[str, str] = {}
@@ -23,11 +27,14 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """A folder of this application below ``spark.checkpoint.dir``; a temporary one only where that is unset (tests)."""
+    """A folder of this application below ``spark.checkpoint.dir``; in local mode, where one process has all tasks, a
+    temporary one if that is unset. A cluster without the setting is refused: its executors share no temporary folder."""
     app = spark.sparkContext.applicationId
     if app not in _roots:
         base = spark.conf.get("spark.checkpoint.dir", None)
         if base is None:
+            if not spark.sparkContext.master.split("[")[0] == "local":
+                raise ValueError("set spark.checkpoint.dir to a folder that all executors share")
             base = f"file://{tempfile.mkdtemp(prefix='narrowjoin-')}"
         root = _roots[app] = f"{base.rstrip('/')}/staged-{uuid.uuid4().hex}"
         atexit.register(_sweep, spark, root)
@@ -54,8 +61,24 @@ def stage(df: DataFrame, name: str) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
-def mapped(df: DataFrame, run: Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]], schema: str) -> DataFrame:
-    """``df.mapInArrow``, with this package sent to the executors once for each application."""
+def sliced(batches: Iterator[pa.RecordBatch], column: int, limit: int = SLICE) -> Iterator[pa.RecordBatch]:
+    """The batches in slices of at most ``limit`` bytes in a column of texts, bytes or lists, so that Python values stay few."""
+    for batch in batches:
+        values = batch.column(column)
+        length = pc.multiply(pc.list_value_length(values), 8) if pa.types.is_list(values.type) else pc.binary_length(values)
+        sizes = pc.fill_null(length, 0).to_numpy(zero_copy_only=False).astype(np.int64) + 64
+        ends, at = np.cumsum(sizes), 0
+        while at < batch.num_rows:
+            to = max(at + 1, int(np.searchsorted(ends, (int(ends[at - 1]) if at else 0) + limit, "right")))
+            yield batch.slice(at, to - at)
+            at = to
+
+
+def mapped(df: DataFrame, run: Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]], schema: str, text: int | None = 1) -> DataFrame:
+    """``df.mapInArrow``, with this package sent to the executors once for each application.
+
+    ``run`` gets slices bounded by the bytes of column ``text``; None hands on the batches as Spark makes them.
+    """
     sc = df.sparkSession.sparkContext
     if sc.applicationId not in _sent:
         package = Path(__file__).resolve().parent.parent
@@ -65,7 +88,17 @@ def mapped(df: DataFrame, run: Callable[[Iterator[pa.RecordBatch]], Iterator[pa.
                 z.write(f, f.relative_to(package.parent))
         sc.addPyFile(str(path))
         _sent.add(sc.applicationId)
-    return df.mapInArrow(run, schema)
+    if text is None:
+        return df.mapInArrow(run, schema)
+    return df.mapInArrow(lambda batches: run(sliced(batches, text)), schema)
+
+
+def fresh(docs: DataFrame, name: str) -> str:
+    """A column name that ``docs`` does not have, whatever its case."""
+    taken = {c.lower() for c in docs.columns}
+    while name.lower() in taken:
+        name += "_"
+    return name
 
 
 def utf8(column: pa.Array) -> list[bytes]:

@@ -235,7 +235,7 @@ def components(docs: DataFrame, width: int = WORDS, percent: int = PERCENT, band
     texts = docs.select(F.col("doc_id").cast("long").alias("node"), F.col("text").cast("string").alias("text"))
     pairs = members.join(texts.hint("merge"), "node").select("family", "block", "node", "text", other).select(
         "family", F.least("block", "other").alias("i"), F.greatest("block", "other").alias("j"), "block", "node", "text")
-    found = pairs.repartition("family", "i", "j").sortWithinPartitions("family", "i", "j").transform(mapped, _verified(width, percent), "a long, b long")
+    found = pairs.repartition("family", "i", "j").sortWithinPartitions("family", "i", "j").transform(mapped, _verified(width, percent), "a long, b long", text=5)
     parts = stage(connected(found, "components"), "component-members")
     of_class = classes.select("set_hi", "set_lo", "rep").join(parts, F.col("rep") == F.col("node"), "left").select(
         F.col("set_hi").alias("hi"), F.col("set_lo").alias("lo"), F.coalesce("root", "rep").alias("root"))

@@ -126,7 +126,7 @@ def keep_good(docs: DataFrame, policy: str = CURRENT) -> DataFrame:
             yield pa.RecordBatch.from_arrays([*batch.columns, *(pa.array(rows[:, k]) for k in range(len(MEASURES)))], names=[*(f"c{i}" for i in range(len(names))), *(f"m_{m}" for m in MEASURES)])
 
     schema = ", ".join([*(f"c{i} {types[c].simpleString()}" for i, c in enumerate(names)), *(f"m_{m} long" for m in MEASURES)])
-    out = docs.transform(mapped, judged, schema)
+    out = docs.transform(mapped, judged, schema, text=names.index("text"))
     bits = F.lit(0).cast("long")
     for bit, fails in (RULES[r] for r in POLICIES[policy]):
         for m in sorted(MEASURES, key=len, reverse=True):

@@ -211,7 +211,7 @@ def learn_terms(train: DataFrame, least: int = 4, precision: float = 0.85, evide
             part = terms[a : a + 50_000]
             yield pa.RecordBatch.from_arrays([pa.array(part, pa.string()), pa.array([yes[t] for t in part], pa.int64()), pa.array([no[t] for t in part], pa.int64())], names=["term", "yes", "no"])
 
-    counts = train.select("text", F.col("toxic").cast("int")).transform(mapped, run, "term string, yes long, no long").groupBy("term").agg(F.sum("yes").alias("yes"), F.sum("no").alias("no"))
+    counts = train.select("text", F.col("toxic").cast("int")).transform(mapped, run, "term string, yes long, no long", text=0).groupBy("term").agg(F.sum("yes").alias("yes"), F.sum("no").alias("no"))
     chance = F.log(F.lit(n / bad))
     strong = counts.where((F.col("yes") >= least) & (F.col("yes") >= precision * (F.col("yes") + F.col("no")))).withColumn("gain", 2 * F.col("yes") * chance - 2 * F.col("no") * F.lit(5.0)).where(F.col("gain") >= evidence)
     rows = strong.orderBy(F.desc("gain"), "term").limit(8 * most).collect()

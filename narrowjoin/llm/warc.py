@@ -163,7 +163,7 @@ def write_archives(pages: DataFrame, least_bytes: int = 0) -> DataFrame:
         close()
         yield pa.RecordBatch.from_arrays([pa.array([d[0] for d in done], pa.string()), pa.array([d[1] for d in done], pa.int64())], names=["path", "n_records"])
 
-    return stage(joined.transform(mapped, run, "path string, n_records long"), "warc-manifest")
+    return stage(joined.transform(mapped, run, "path string, n_records long", text=2), "warc-manifest")
 
 
 def read_archives(manifest: DataFrame, with_payload: bool = True) -> DataFrame:
@@ -190,7 +190,7 @@ def read_archives(manifest: DataFrame, with_payload: bool = True) -> DataFrame:
 
     schema = "page_id long, url string, payload_bytes long, payload_digest string, record_type string, refers_to long" + ", payload binary" * with_payload
     n = manifest.count()  # archives, not records
-    return manifest.select("path").repartition(max(1, min(n, 4096)), "path").transform(mapped, run, schema)
+    return manifest.select("path").repartition(max(1, min(n, 4096)), "path").transform(mapped, run, schema, text=None)
 
 
 def _batch(rows: list[tuple], with_payload: bool) -> pa.RecordBatch:
