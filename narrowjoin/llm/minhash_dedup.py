@@ -3,11 +3,13 @@
 1. Each document becomes the set of its distinct five-word shingles (64-bit hashes), a 128-bit key of the set and a
    SuperMinHash signature, hashed band by band.
 2. Documents with the same set are one class, by map-side aggregation; only class representatives go on.
-3. Representatives that share a band are joined to the smallest of the bucket; the connected parts of that graph are
-   *families*. Every pair that shares a band lies within one family.
-4. Families are verified exactly. A family is cut into blocks; each pair of blocks is one group of bounded size, in which
-   intersections of all pairs come from a product of incidence matrices. Only a spanning forest of the links leaves it.
-5. Connected parts of the verified links are the components.
+3. Representatives that share a band are a bucket; buckets of the same members in several bands are one. Each member is
+   verified on the full sets against the bucket's smallest, its hub. Only verified links are ever followed.
+4. A bucket whose members are not all connected by these links is compared in full: its members are dealt to classes of
+   size, as a link needs sizes that differ by a bounded factor, and classes to blocks; each pair of blocks of one class or
+   of neighbouring ones is a group of bounded size, in which intersections of all pairs come from a product of incidence
+   matrices, and only a spanning forest of the links leaves it.
+5. Connected parts of the verified links are the components, by star contraction over tables.
 
 With 40 bands of 7 rows a pair at similarity 0.85 shares no band with probability 2e-7, at 0.80 with 8e-5 (and less above).
 """
@@ -22,7 +24,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from xxhash import xxh128_intdigest
 
-from narrowjoin.llm.common import grouped, mapped, stage, utf8
+from narrowjoin.llm.common import fresh, grouped, mapped, stage, utf8
 from narrowjoin.llm.hashing import mix, window_hashes, word_codes
 
 WORDS, BANDS, ROWS = 5, 40, 7
@@ -30,6 +32,8 @@ WORDS, BANDS, ROWS = 5, 40, 7
 PERCENT = 85
 #: Members of a block; a group holds two blocks, so its memory is bounded by this and the length of texts.
 BLOCK = 128
+#: Members that one task verifies against its copy of a hub.
+SHARE = 2048
 _STEP = np.uint64(0x9E3779B97F4A7C15)
 
 
@@ -192,51 +196,118 @@ def forest(n: int, pairs: list[tuple[int, int]]) -> list[int]:
     return [top(x) for x in range(n)]
 
 
+def linked(a: np.ndarray, b: np.ndarray, percent: int) -> bool:
+    """Do two sets (sorted, distinct) link?"""
+    if not len(a) or not len(b) or 100 * min(len(a), len(b)) < percent * max(len(a), len(b)):
+        return False
+    both = np.concatenate((a, b))
+    both.sort(kind="stable")
+    same = int((both[1:] == both[:-1]).sum())
+    return same > 0 and 100 * same >= percent * (len(a) + len(b) - same)
+
+
+def _against_hubs(width: int, percent: int):
+    """Rows sorted so that a hub comes before its members; one hub's set is held, members pass by."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        hub, its = None, np.zeros(0, np.uint64)
+        for b in batches:
+            out_a, out_b = [], []
+            for h, node, is_hub, text in zip(b.column(0).to_pylist(), b.column(2).to_pylist(), b.column(3).to_pylist(), utf8(b.column(4)), strict=True):
+                s = shingles(text, width)
+                if is_hub:
+                    hub, its = h, s
+                elif h == hub and linked(its, s, percent):
+                    out_a.append(node)
+                    out_b.append(h)
+            if out_a:
+                yield pa.RecordBatch.from_arrays([pa.array(out_a, pa.int64()), pa.array(out_b, pa.int64())], names=["a", "b"])
+
+    return run
+
+
 def _verified(width: int, percent: int):
+    """Groups of two blocks (sides 0 and 1; a group of one block has side 2 alone): the spanning forest of their links."""
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for t in grouped(batches, ["family", "i", "j"]):
-            family, i, j, block, node = (t.column(c).to_numpy() for c in ("family", "i", "j", "block", "node"))
-            texts = utf8(t.column("text").combine_chunks())
-            cuts = np.flatnonzero(np.r_[True, (family[1:] != family[:-1]) | (i[1:] != i[:-1]) | (j[1:] != j[:-1]), True])
+        for t in grouped(batches, ["group"]):
+            group, side, node = (t.column(c).to_numpy() for c in ("group", "side", "node"))
+            texts = t.column("text").combine_chunks()
+            cuts = np.flatnonzero(np.r_[True, group[1:] != group[:-1], True])
             out_a, out_b = [], []
-            for a, b in zip(cuts[:-1], cuts[1:], strict=True):
+            for a, b in zip(cuts[:-1].tolist(), cuts[1:].tolist(), strict=True):
                 order = a + np.argsort(node[a:b], kind="stable")
-                sets = [shingles(texts[k], width) for k in order]
-                place = block[order]
-                root = forest(len(sets), links(sets, np.flatnonzero(place == i[a]), np.flatnonzero(place == j[a]), percent))
+                held = utf8(texts.slice(a, b - a))
+                sets = [shingles(held[k - a], width) for k in order]
+                left, right = np.flatnonzero(side[order] != 1), np.flatnonzero(side[order] != 0)
+                root = forest(len(sets), links(sets, left, right, percent))
                 for k, r in enumerate(root):
                     if r != k:
                         out_a.append(node[order[k]])
                         out_b.append(node[order[r]])
-            yield pa.RecordBatch.from_arrays([pa.array(out_a, pa.int64()), pa.array(out_b, pa.int64())], names=["a", "b"])
+            if out_a:
+                yield pa.RecordBatch.from_arrays([pa.array(out_a, pa.int64()), pa.array(out_b, pa.int64())], names=["a", "b"])
 
     return run
 
 
+def hub_links(pairs: DataFrame, texts: DataFrame, width: int, percent: int, share: int = SHARE) -> DataFrame:
+    """The pairs (node, hub) that link. A hub with very many members is copied, once for each ``share`` of them."""
+    shares = stage(pairs.groupBy("hub").agg(F.ceil(F.count(F.lit(1)) / share).cast("int").alias("shares")), "hub-shares")
+    dealt = pairs.join(shares, "hub").select("hub", F.pmod(F.xxhash64("node"), F.col("shares")).cast("int").alias("part"), "node", F.lit(False).alias("is_hub"))
+    hubs = shares.select("hub", F.explode(F.sequence(F.lit(0), F.col("shares") - 1)).alias("part"), F.col("hub").alias("node"), F.lit(True).alias("is_hub"))
+    # written, so that Spark can split the copies of a hub when its text is joined
+    wanted = stage(dealt.union(hubs), "hub-members")
+    rows = wanted.join(texts.hint("merge"), "node").select("hub", "part", "node", "is_hub", "text")
+    return rows.repartition("hub", "part").sortWithinPartitions("hub", "part", F.desc("is_hub")).transform(mapped, _against_hubs(width, percent), "a long, b long", text=4)
+
+
+def bucket_links(open_: DataFrame, texts: DataFrame, width: int, percent: int, block: int) -> DataFrame:
+    """All links within buckets (band, node, n_shingles), through blocks; see step 4 of the module."""
+    size = F.floor(F.log(F.col("n_shingles").cast("double")) / F.lit(float(np.log(100 / percent)) if percent < 100 else 1e-9) + 1e-9).cast("long")
+    classed = open_.select("band", "node", size.alias("size"))
+    sizes = classed.groupBy("band", "size").agg(F.ceil(F.count(F.lit(1)) / block).cast("int").alias("n_blocks"))
+    sizes = stage(sizes, "bucket-blocks")
+    above = sizes.select("band", (F.col("size") - 1).alias("size"), F.col("n_blocks").alias("n_above"))
+    below = sizes.select("band", (F.col("size") + 1).alias("size"), F.col("n_blocks").alias("n_below"))
+    around = stage(sizes.join(above, ["band", "size"], "left").join(below, ["band", "size"], "left").fillna(0, ["n_above", "n_below"]), "bucket-neighbours")
+    mine = classed.join(around, ["band", "size"]).withColumn("own", F.pmod(F.xxhash64("node"), F.col("n_blocks")).cast("int"))
+    places = lambda n: F.when(n > 0, F.sequence(F.lit(0), n - 1)).otherwise(F.array().cast("array<int>"))
+    one = lambda size, i, j, kind, side: F.struct(size.alias("size"), i.alias("i"), j.alias("j"), F.lit(kind).alias("kind"), side.alias("side"))
+    within = F.transform(places(F.col("n_blocks")), lambda j: one(F.col("size"), F.least("own", j), F.greatest("own", j), 0, F.when(j == F.col("own"), 2).when(F.col("own") < j, 0).otherwise(1)))
+    up = F.transform(places(F.col("n_above")), lambda j: one(F.col("size"), F.col("own"), j, 1, F.lit(0)))
+    down = F.transform(places(F.col("n_below")), lambda j: one(F.col("size") - 1, j, F.col("own"), 1, F.lit(1)))
+    dealt = mine.select("band", "node", F.explode(F.concat(within, up, down)).alias("g")).select(F.xxhash64("band", "g.size", "g.i", "g.j", "g.kind").alias("group"), F.col("g.side").alias("side"), "node")
+    rows = stage(dealt, "bucket-groups").join(texts.hint("merge"), "node").select("group", "side", "node", "text")
+    return rows.repartition("group").sortWithinPartitions("group").transform(mapped, _verified(width, percent), "a long, b long", text=3)
+
+
 def components(docs: DataFrame, width: int = WORDS, percent: int = PERCENT, bands: int = BANDS, rows: int = ROWS, block: int = BLOCK) -> DataFrame:
     """doc_id, n_shingles, component_id, kept for each row of ``docs`` (doc_id, text; other columns are not read).
 
     component_id is the smallest doc_id reachable over links. Documents without words have no shingle and no link. Null
-    text counts as empty. A row with a null doc_id is linked with nothing and kept. Rows that repeat a doc_id and text
-    share their result.
+    text counts as empty. A row with a null doc_id is linked with nothing and kept. An id is one document: rows that repeat
+    it share its component, whatever their texts.
     """
     signed = stage(signatures(docs, width, bands, rows), "signatures")
     alive = signed.where("n_shingles > 0 and doc_id is not null")
-    classes = stage(alive.groupBy("set_hi", "set_lo").agg(F.min("doc_id").alias("rep"), F.any_value("bands").alias("bands")), "set-classes")
-    banded = classes.select("rep", F.explode("bands").alias("band"))
-    buckets = banded.groupBy("band").agg(F.min("rep").alias("hub"), F.count(F.lit(1)).alias("n")).where("n > 1").drop("n")
+    classes = stage(alive.groupBy("set_hi", "set_lo").agg(F.min("doc_id").alias("rep"), F.any_value("n_shingles").alias("n_shingles"), F.any_value("bands").alias("bands")), "set-classes")
+    banded = classes.select(F.col("rep").alias("node"), "n_shingles", F.explode("bands").alias("band"))
+    members = [F.bit_xor(F.xxhash64("node", F.lit(k))) for k in (1, 2)]
+    buckets = banded.groupBy("band").agg(F.min("node").alias("hub"), F.count(F.lit(1)).alias("n"), members[0].alias("x"), members[1].alias("y")).where("n > 1")
+    buckets = stage(buckets.groupBy("hub", "n", "x", "y").agg(F.min("band").alias("band")).select("band", "hub", "n"), "buckets")
     # both sides follow the input, so they are merged at every size: no switch of plan with the size of the table
-    shared = banded.join(buckets.hint("merge"), "band").select(F.col("rep").alias("a"), F.col("hub").alias("b"))
-    families = stage(connected(shared, "families"), "family-members")
-    sizes = families.groupBy("root").agg(F.ceil(F.count(F.lit(1)) / block).cast("int").alias("n_blocks"))
-    members = families.join(sizes, "root").select(
-        "node", F.col("root").alias("family"), "n_blocks", F.pmod(F.xxhash64("node"), F.col("n_blocks")).cast("int").alias("block"))
-    other = F.explode(F.sequence(F.lit(0), F.col("n_blocks") - 1)).alias("other")
+    held = stage(banded.join(buckets.hint("merge"), "band"), "bucket-members")
     texts = docs.select(F.col("doc_id").cast("long").alias("node"), F.col("text").cast("string").alias("text"))
-    pairs = members.join(texts.hint("merge"), "node").select("family", "block", "node", "text", other).select(
-        "family", F.least("block", "other").alias("i"), F.greatest("block", "other").alias("j"), "block", "node", "text")
-    found = pairs.repartition("family", "i", "j").sortWithinPartitions("family", "i", "j").transform(mapped, _verified(width, percent), "a long, b long", text=5)
-    parts = stage(connected(found, "components"), "component-members")
+    pairs = held.where("node <> hub").select("node", "hub").distinct()
+    first = stage(hub_links(pairs, texts, width, percent), "hub-links")
+    parts = stage(connected(first, "hub-components"), "hub-parts")
+    rooted = held.where("n > 2").join(parts.hint("merge"), "node", "left").select("band", "node", "n_shingles", F.coalesce("root", "node").alias("root"))
+    apart = stage(rooted.groupBy("band").agg(F.min("root").alias("lo"), F.max("root").alias("hi")).where("lo <> hi").select("band"), "open-buckets")
+    if not apart.isEmpty():
+        open_ = stage(held.select("band", "node", "n_shingles").join(apart, "band"), "open-members")
+        more = bucket_links(open_, texts, width, percent, block)
+        parts = stage(connected(stage(more.union(parts.select(F.col("node").alias("a"), F.col("root").alias("b"))), "all-links"), "components"), "component-members")
     of_class = classes.select("set_hi", "set_lo", "rep").join(parts, F.col("rep") == F.col("node"), "left").select(
         F.col("set_hi").alias("hi"), F.col("set_lo").alias("lo"), F.coalesce("root", "rep").alias("root"))
     joined = signed.select("doc_id", "n_shingles", "set_hi", "set_lo").join(
@@ -246,6 +317,7 @@ def components(docs: DataFrame, width: int = WORDS, percent: int = PERCENT, band
 
 
 def drop_near_copies(docs: DataFrame, **options) -> DataFrame:
-    """``docs`` with one row of each component, the smallest doc_id; columns unchanged."""
-    dropped = components(docs, **options).where("not kept").select(F.col("doc_id").alias("_k")).distinct()
-    return docs.join(dropped, F.col("doc_id") == F.col("_k"), "left_anti")
+    """``docs`` with one document of each component, the smallest doc_id; columns unchanged. An id is one document (see above)."""
+    id_ = fresh(docs, "id")
+    dropped = components(docs, **options).where("not kept").select(F.col("doc_id").alias(id_)).distinct()
+    return docs.join(dropped, docs["doc_id"].cast("long") == F.col(id_), "left_anti")

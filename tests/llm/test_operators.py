@@ -78,12 +78,45 @@ def test_exact_groups_odd(spark):
     assert got == {(None, 5, False), (5, 5, True), (None, None, True)}
 
 
-def test_directory_splits():
-    counts = dict.fromkeys(range(16), 1) | {3: 100}
-    made = exact_dedup.directory(counts, 4, 8)
-    load = {b: sum(n for p, n in counts.items() if p >> (4 - b[1]) == b[0]) for b in made}
-    assert sum(load.values()) == 115 and sum(2 ** (4 - d) for _, d in made) == 16
-    assert all(n <= 8 or d == 4 for (_, d), n in load.items()) and (3, 4) in load
+def test_directory_splits(spark):
+    rnd = random.Random(4)
+    keys = {rnd.getrandbits(64) - (1 << 63) for _ in range(300)} | {(0x3A << 56) + k - (1 << 63) for k in range(200)}  # many share their first bits
+    entries = spark.createDataFrame([(k,) for k in keys], "key long")
+    slots, depth = exact_dedup.directory(entries, capacity=8)
+    point = {r["slot"]: (r["prefix"], r["local_depth"]) for r in slots.collect()}
+    load = Counter()
+    for k in keys:
+        u = k & (1 << 64) - 1
+        bucket = point[u >> (64 - depth)]
+        assert bucket[0] == u >> (64 - bucket[1])
+        load[bucket] += 1
+    assert max(load.values()) <= 8 and depth > 56 and min(d for _, d in load) < 12
+    for (prefix, d), n in load.items():
+        buddy = sum((k & (1 << 64) - 1) >> (65 - d) == prefix >> 1 for k in keys)
+        assert n and buddy > 8  # nothing split that would have fitted
+    assert exact_dedup.directory(entries.limit(0))[0].count() == 0
+    assert exact_dedup.directory(entries.limit(5))[1] == 0
+
+
+def test_verdicts_come_through_the_index(spark):
+    texts = odd_texts()
+    rows = docs_of(spark, texts).select("doc_id", F.coalesce("text", F.lit("")).alias("text"))
+    key_of = lambda norm: F.xxhash64(norm)
+    norm = exact_dedup.normalised(F.col("text"))
+    keyed = rows.select("doc_id", key_of(norm).alias("key"), F.sha2(norm.cast("binary"), 256).alias("text_sha256"))
+    index = exact_dedup.build_index(keyed, 3)
+    links = exact_dedup.chains(rows, index, key_of)
+    assert collect(exact_dedup.look_up(keyed, index, links)) == brute_exact(texts, list(range(len(texts))))
+    assert exact_dedup.look_up(keyed, index.limit(0), links.limit(0)).count() == 0
+    assert exact_dedup.look_up(keyed, index, links.limit(0)).count() == index.where("n_rows = 1").count() < len(texts)
+    assert links.count() < exact_dedup.chains(rows, index.withColumn("n_rows", F.lit(2)), key_of).count()
+
+
+def test_drop_exact_copies_keeps_clashing_columns(spark):
+    rows = [(1, "a b", 7, "x", "p"), (2, "ab", 8, "y", "q"), (3, "c", 9, "z", "r"), (3, "c", 9, "z", "r")]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, id long, SHA string, _h string")
+    out = exact_dedup.drop_exact_copies(docs)
+    assert out.columns == docs.columns and collect(out) == [rows[0], rows[2], rows[3]]
 
 
 # ---- quality rules
@@ -150,6 +183,50 @@ def test_near_components(spark, block):
     assert kept.columns == docs.columns and {r[0] for r in kept.select("doc_id").collect()} == {r[0] for r in got if r[3]}
 
 
+def templates(n=60, seed=7):
+    """Pages of one template: pairwise similar by about a half, sharing bands, with a few true near copies among them."""
+    rnd = random.Random(seed)
+    word = lambda: "".join(rnd.choices("abcdefghij", k=5))
+    frame = [word() for _ in range(160)]
+    texts = []
+    for k in range(n):
+        body = [word() for _ in range(60 + 3 * (k % 5))]
+        texts.append(" ".join(frame[:80] + body + frame[80:]))
+        if k % 9 == 0:
+            texts.append(" ".join(frame[:80] + body[:-2] + [word(), word()] + frame[80:]))
+    return texts
+
+
+def test_half_similar_documents_make_no_families(spark, monkeypatch):
+    """A chain of documents, each similar to the next by a half: buckets meet, but only verified links are followed."""
+    rnd = random.Random(2)
+    words = ["".join(rnd.choices("abcdefgh", k=6)) for _ in range(4000)]
+    chain = [" ".join(words[35 * k : 35 * k + 100]) for k in range(100)]
+    texts = chain + [chain[3] + " tail", *templates()]
+    docs = docs_of(spark, texts)
+    seen = []
+    real = minhash_dedup.bucket_links
+    monkeypatch.setattr(minhash_dedup, "bucket_links", lambda open_, *a: seen.append(open_.groupBy("band").count().agg(F.max("count")).first()[0]) or real(open_, *a))
+    for bands, rows in ((40, 7), (30, 2)):
+        got = collect(minhash_dedup.components(docs, bands=bands, rows=rows, block=8))
+        assert got == brute_near(texts, list(range(len(texts))))
+    assert max(seen, default=0) < len(texts)
+
+
+def test_hot_hub_is_copied(spark):
+    texts = [" ".join(f"w{j}" for j in range(60)) + (f" x{k}" if k else "") for k in range(40)]
+    pairs = spark.createDataFrame([(k, 0) for k in range(1, 40)], "node long, hub long")
+    rows = spark.createDataFrame(list(enumerate(texts)), "node long, text string")
+    assert collect(minhash_dedup.hub_links(pairs, rows, 5, 85, share=4)) == sorted(((k, 0) for k in range(1, 40)), key=str)
+
+
+def test_drop_near_copies_keeps_clashing_columns(spark):
+    text = " ".join(f"w{k}" for k in range(40))
+    docs = spark.createDataFrame([(1, text, 5, 6), (2, text + " x", 7, 8), (3, None, 9, 9)], "doc_id long, text string, id long, _k long")
+    out = minhash_dedup.drop_near_copies(docs)
+    assert out.columns == docs.columns and sorted(tuple(r)[0] for r in out.collect()) == [1, 3]
+
+
 def test_near_odd(spark):
     assert minhash_dedup.components(docs_of(spark, []).limit(0)).count() == 0
     got = collect(minhash_dedup.components(docs_of(spark, ["a b", "a b", "a b", ""], [None, 4, 4, 9])))
@@ -215,6 +292,17 @@ def test_removals(spark, group, length, prefix):
     assert collect(substring_dedup.without_repeats(docs, length, prefix, group)) == sorted(((w[0], w[4]) for w in want), key=str)
 
 
+def test_removals_with_a_passage_of_many_documents(spark):
+    """Partitions beyond every bound: all documents share a passage, half of them also what stands before it."""
+    rnd = random.Random(12)
+    passage = [f"p{k}" for k in range(30)]
+    texts = [" ".join([f"{rnd.random()}" for _ in range(9)] + (["q"] * (k % 7)) * (k % 2) + passage + [f"{rnd.random()}" if k % 3 else "r" for _ in range(9)]) for k in range(80)]
+    want = sorted((w[:4] for w in brute_substrings(texts, list(range(80)), 12)), key=str)
+    for group in (5, 30):
+        assert collect(substring_dedup.removals(docs_of(spark, texts), 12, 5, group)) == want
+    assert substring_dedup.ladder(12, 5) == [5, 6, 7, 8, 9, 10, 11, 12] and substring_dedup.ladder(50, 25) == [25, 30, 35, 40, 45, 50]
+
+
 def test_removals_odd(spark):
     assert substring_dedup.removals(docs_of(spark, []).limit(0)).count() == 0
     long = " ".join(f"w{k}" for k in range(60))
@@ -224,10 +312,28 @@ def test_removals_odd(spark):
 
 def test_suffix_tree_nodes():
     text = [b"%08d" % c for c in b"banana$"]
-    suffixes = [b"".join((text[k:] + [b"%08d" % (900 + k)] * 7)[:7]) for k in range(7)]
-    tree = substring_dedup.SuffixTree(suffixes, 7)
+    tree = substring_dedup.SuffixTree([b"".join(text[k:]) for k in range(7)])
     found = {(d, frozenset(tree.order[x:y])) for d, x, y in tree.nodes}
     assert found == {(1, frozenset({1, 3, 5})), (3, frozenset({1, 3})), (2, frozenset({2, 4}))}
+    assert [d for d, _, _ in tree.deep(2)] == [2, 3] and [d for d, _, _ in tree.deep(1)] == [2, 1]
+
+
+def test_suffix_tree_against_common_prefixes():
+    rnd = random.Random(5)
+    words = [b"".join(rnd.choices([b"aaaaaaaa", b"bbbbbbbb"], k=rnd.randint(1, 12))) for _ in range(300)]
+    tree = substring_dedup.SuffixTree(words)
+    for depth in (1, 3, 6):
+        got = {tree.order[k]: x for _, x, y in tree.deep(depth) for k in range(x, y)}
+        for i in range(300):
+            same = {j for j in range(300) if len(words[j]) >= 8 * depth <= len(words[i]) and words[j][: 8 * depth] == words[i][: 8 * depth]}
+            assert {j for j in got if i in got and got[j] == got[i]} == (same if len(same) > 1 else set())
+
+
+def test_passages(spark):
+    words = [f"w{k}" for k in range(200)]
+    texts = [" ".join(words[:120]), " ".join(["x"] * 7 + words[20:110] + ["y"] * 5 + words[60:115]), " ".join(words[:49])]
+    got = {(r["doc_id"], r["first_word"], r["n_words"]) for r in substring_dedup.passages(docs_of(spark, texts)).collect()}
+    assert got == {(1, 7, 90), (1, 102, 55)}
 
 
 # ---- tokens
@@ -247,6 +353,31 @@ def test_counts_equal_the_library(spark):
         assert got[i] == (len((t or "").encode()), n, n > 512)
 
 
+def test_classes_equal_the_library():
+    """Every assigned code point of one block in seven, and those that other tables class otherwise."""
+    word, byte, codec, counter = Tokenizer.from_file(WORDS), Tokenizer.from_file(BYTE), tokens.Codec(WORDS), tokens.Counter(BYTE)
+    points = [c for c in range(0x34000) if not 0xD800 <= c < 0xE000 and ((c >> 8) % 7 == 0 or c in (0x558, 0x58B, 0x88F, 0xC5C, 0x1C89, 0x209D, 0xA7CB, 0x105C0))]
+    for at in range(0, len(points), 16):
+        text = "".join(f"a{chr(c)}b {chr(c)}1 " for c in points[at : at + 16])
+        assert codec.encode(text) == word.encode(text, add_special_tokens=False).ids, hex(points[at])
+        assert counter.count(text) == len(byte.encode(text, add_special_tokens=False).ids), hex(points[at])
+
+
+def test_memo_is_bounded(monkeypatch):
+    monkeypatch.setattr(tokens, "CACHE", 10)
+    memo = tokens.Memo(lambda k: k + "!")
+    for k in range(200):
+        assert memo[str(k % 37)] == f"{k % 37}!" and len(memo) <= 10 and len(memo.older) <= 10
+
+
+def test_very_long_pretokens():
+    rnd = random.Random(3)
+    word, byte, codec, counter = Tokenizer.from_file(WORDS), Tokenizer.from_file(BYTE), tokens.Codec(WORDS), tokens.Counter(BYTE)
+    for text in ("a" * 20_000, "".join(rnd.choices("abcdeinrst", k=30_000)), "-" * 5_000 + "é" * 5_000):
+        assert codec.encode(text) == word.encode(text, add_special_tokens=False).ids
+        assert counter.count(text) == len(byte.encode(text, add_special_tokens=False).ids)
+
+
 def test_codec_equals_the_library(spark):
     texts = [None, *strange(), *[t for t in odd_texts() if t]]
     lib = Tokenizer.from_file(WORDS)
