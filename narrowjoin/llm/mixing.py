@@ -13,7 +13,7 @@ from collections.abc import Mapping
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from narrowjoin.llm.common import stage
+from narrowjoin.llm.common import fresh, stage
 
 #: Largest mean that is inverted at once.
 INVERTED = 64.0
@@ -71,22 +71,23 @@ def replicate(docs: DataFrame, weights: Mapping[str, float] | None = None, epoch
     """``docs`` with each row repeated by its count: all columns, then replica (1, 2, ...), n_copies and shuffle_key.
 
     Documents of count 0 are left out, as the method has it. A null or empty text counts 0 for its source's size but is
-    drawn as others are; null ids draw by the seed and source alone. Rows that repeat an id draw alike. Input columns of
-    the names of the added ones are replaced.
+    drawn as others are; null ids draw by the seed alone, so all of them draw one number. Rows that repeat an id draw alike.
+    Input columns of the names of the added ones are replaced.
     """
     added = ("replica", "n_copies", "shuffle_key")
     base = docs.drop(*(c for c in docs.columns if c in added))
-    rates = stage(source_rates(docs, weights, epochs, max_rate).select(F.col("source").alias("_source"), F.col("rate").alias("_rate")), "source-rates")
+    its, rate, run = fresh(docs, "its_source"), fresh(docs, "its_rate"), fresh(docs, "run_start")
+    rates = stage(source_rates(docs, weights, epochs, max_rate).select(F.col("source").alias(its), F.col("rate").alias(rate)), "source-rates")
     # a checked bound: so many short rows go to every task, more are joined by a shuffle whose hot sources Spark splits
     rates = F.broadcast(rates) if rates.count() <= BROADCAST_SOURCES else rates.hint("merge")
     seeded = F.lit(str(seed))
     who = F.coalesce(F.col("doc_id").cast("string"), F.lit("null"))
-    drawn = base.join(rates, F.col("source").eqNullSafe(F.col("_source")))
-    counted = drawn.withColumn("n_copies", poisson_draw(F.col("_rate"), seeded, who)).where("n_copies > 0")
+    drawn = base.join(rates, F.col("source").cast("string").eqNullSafe(F.col(its)))
+    counted = drawn.withColumn("n_copies", poisson_draw(F.col(rate), seeded, who)).where("n_copies > 0")
     # in runs, so that a document of very many copies never makes one long array
-    runs = counted.select(*base.columns, "n_copies", F.explode(F.sequence(F.lit(1), F.col("n_copies"), F.lit(RUN))).alias("_run"))
-    last = F.least(F.col("n_copies") - F.col("_run"), F.lit(RUN - 1)) + F.col("_run")
-    out = runs.select(*base.columns, F.explode(F.sequence(F.col("_run"), last)).alias("replica"), "n_copies")
+    runs = counted.select(*base.columns, "n_copies", F.explode(F.sequence(F.lit(1), F.col("n_copies"), F.lit(RUN))).alias(run))
+    last = F.least(F.col("n_copies") - F.col(run), F.lit(RUN - 1)) + F.col(run)
+    out = runs.select(*base.columns, F.explode(F.sequence(F.col(run), last)).alias("replica"), "n_copies")
     return out.withColumn("shuffle_key", F.md5(F.concat_ws(":", seeded, who, F.col("replica").cast("string"))))
 
 

@@ -7,7 +7,8 @@ rule alone rejects) come from the bits by bitwise aggregation, with no second lo
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+import re
+from collections.abc import Iterator, Sequence
 
 import numpy as np
 import pyarrow as pa
@@ -84,10 +85,27 @@ def ledger(docs: DataFrame) -> DataFrame:
     columns of ``docs`` are not read.
     """
     measured = docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string")).transform(mapped, _measures, "doc_id long, " + ", ".join(f"{m} long" for m in MEASURES))
+    return measured.withColumn("fail_bits", fail_bits())
+
+
+def fail_bits(prefix: str = "") -> Column:
+    """The failure bits from columns of the measures' names, each with a prefix."""
     bits = F.lit(0).cast("long")
     for bit, fails in RULES.values():
-        bits = bits.bitwiseOR(F.when(F.expr(fails), F.lit(1 << bit)).otherwise(F.lit(0)).cast("long"))
-    return measured.withColumn("fail_bits", bits)
+        named = re.sub("|".join(MEASURES), lambda m: prefix + m[0], fails)
+        bits = bits.bitwiseOR(F.when(F.expr(named), F.lit(1 << bit)).otherwise(F.lit(0)).cast("long"))
+    return bits
+
+
+def write_ledger(docs: DataFrame, path: str) -> DataFrame:
+    """The ledger as a table, to be read for any policy of any later run."""
+    ledger(docs).write.mode("overwrite").parquet(path)
+    return docs.sparkSession.read.parquet(path)
+
+
+def verdicts(entries: DataFrame, policies: Sequence[str] = tuple(POLICIES)) -> DataFrame:
+    """doc_id and for each policy whether the document passes, from the ledger alone."""
+    return entries.select("doc_id", *(passes(p).alias(f"kept_{p}") for p in policies))
 
 
 def mask(policy: str) -> int:
@@ -127,9 +145,5 @@ def keep_good(docs: DataFrame, policy: str = CURRENT) -> DataFrame:
 
     schema = ", ".join([*(f"c{i} {types[c].simpleString()}" for i, c in enumerate(names)), *(f"m_{m} long" for m in MEASURES)])
     out = docs.transform(mapped, judged, schema, text=names.index("text"))
-    bits = F.lit(0).cast("long")
-    for bit, fails in (RULES[r] for r in POLICIES[policy]):
-        for m in sorted(MEASURES, key=len, reverse=True):
-            fails = fails.replace(m, f"m_{m}") if f"m_{m}" not in fails else fails
-        bits = bits.bitwiseOR(F.when(F.expr(fails), F.lit(1 << bit)).otherwise(F.lit(0)).cast("long"))
-    return out.where(bits == 0).select(*(F.col(f"c{i}").alias(c) for i, c in enumerate(names)))
+    ok = fail_bits("m_").bitwiseAND(F.lit(mask(policy))) == 0
+    return out.where(ok).select(*(F.col(f"c{i}").alias(c) for i, c in enumerate(names)))

@@ -27,7 +27,7 @@ def op3_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op4_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
-    found = secrets_scan.scan(table(spark, sf_dir, "documents"))
+    found = secrets_scan.scan(table(spark, sf_dir, "documents"), vocabulary=_tokenizer_assets.path("word_bpe_49k.json"))
     return found.select("doc_id", "start_byte", "end_byte", F.sha2(F.col("found").cast("binary"), 256).alias("found_sha256"), "score", "is_secret")
 
 

@@ -149,6 +149,10 @@ def test_quality_ledger(spark):
             assert r["n_only_this"] == sum(x["fail_bits"] & mask == bit for x in got.values())
             assert r["n_kept_without"] == sum(not x["fail_bits"] & mask & ~bit for x in got.values())
     assert quality_rules.keep_good(docs).columns == docs.columns
+    kept = {r["doc_id"]: r for r in quality_rules.verdicts(led).collect()}
+    assert all(kept[i][f"kept_{p}"] == (not r["fail_bits"] & quality_rules.mask(p)) for i, r in got.items() for p in quality_rules.POLICIES)
+    stored = quality_rules.write_ledger(docs, f"{common.shared_dir(spark)}/ledger")
+    assert collect(stored) == collect(led)
     assert quality_rules.ledger(docs.limit(0)).count() == 0
 
 
@@ -465,7 +469,19 @@ def test_mixing(spark):
     assert all(r["n_copies"] == per[r["doc_id"]] for r in out.collect())
     assert mixing.mixed(docs.limit(0)).count() == 0
     odd = docs_of(spark, [None, "", "a", "b"], [None, 1, 1, None])
-    assert mixing.mixed(odd, epochs=3.0).count() >= 0 and mixing.source_rates(odd).count() == 3
+    rates = {r["source"]: r["rate"] for r in mixing.source_rates(odd, epochs=3.0).collect()}
+    got = Counter((r["doc_id"], r["source"]) for r in mixing.mixed(odd, epochs=3.0).collect())
+    drawn = {u: spark.range(1).select(mixing.hashed_unit(F.lit("42"), F.lit(u))).first()[0] for u in ("null", "1")}
+    want = Counter()
+    for i, source in ((None, None), (1, "s1"), (1, "s0"), (None, "s1")):
+        cdf, p, k = np.exp(-rates[source]), np.exp(-rates[source]), 0
+        while drawn["null" if i is None else "1"] >= cdf:
+            k, p = k + 1, p * rates[source] / (k + 1)
+            cdf += p
+        want[i, source] += k
+    assert got == +want and rates.keys() == {None, "s0", "s1"}
+    clash = docs.withColumn("_source", F.lit("a")).withColumn("_rate", F.lit(2)).withColumn("its_rate", F.lit(3))
+    assert mixing.mixed(clash).columns == [*clash.columns[:3], "_source", "_rate", "its_rate", "replica", "n_copies", "shuffle_key"]
 
 
 def test_poisson_inversion(spark):
@@ -567,22 +583,52 @@ def test_quotation_scores_below_abuse():
 # ---- secrets
 
 def test_forest_on_fresh_findings():
-    forest = secrets_scan.trained()
-    fresh = secrets_scan.sample_findings(600, seed=99)
-    right = sum((forest.score(secrets_scan.features(v, b, a)) >= 0.5) == bool(y) for v, b, a, y in fresh) / len(fresh)
-    assert right > 0.95
+    forest, words = secrets_scan.trained(None, WORDS), secrets_scan.dictionary(WORDS)
+    fresh = secrets_scan.sample_findings(1000, seed=99)
+    marked = [(forest.score(secrets_scan.features(v, b, a, words)) >= 0.5, bool(y)) for v, b, a, y in fresh]
+    true = sum(m and y for m, y in marked)
+    assert true / sum(y for _, y in marked) > 0.93 and true / sum(m for m, _ in marked) > 0.93
+    planted = [(t, v) for t, v, y in secrets_scan.sample_texts(1000, seed=98) if y]
+    assert sum(any(f == v for _, _, f, _, _ in secrets_scan.candidates(t.encode())) for t, v in planted) / len(planted) > 0.9
+    assert len(words) > 10_000 and secrets_scan.covered("xxpasswordq1server", words) == 14
+
+
+def test_common_forms_of_secrets():
+    forest, words = secrets_scan.trained(None, WORDS), secrets_scan.dictionary(WORDS)
+    key, tail = hashlib.sha1(b"k").hexdigest(), "abcDEF123456ghiJKL7890mnoPQR123456stU"
+    for text, value in ((f'password = "ghp_{tail}"', "ghp_" + tail), (f"password=ghp_{tail}", "ghp_" + tail), (f"api_key={key}", key), (f"TOKEN={tail}", tail), (f"export DB_PASSWORD={key}", key),
+                        ("password: Tr0ub4dor&3!x", "Tr0ub4dor&3!x"), ('pwd="S3rver!2024"', "S3rver!2024"), (f"aws_secret_access_key = {tail}", tail)):
+        found = {f: forest.score(secrets_scan.features(f, b, a, words)) for _, _, f, b, a in secrets_scan.candidates(f"the lines {text} and others".encode())}
+        assert found.get(value, 0) >= 0.5, (text, found)
+    for text in (f"see commit {key} for more", f"sha1={key}", "password=********", "token: your_token_here", "mail@mail2.example.com", "http://host/index/page.html?code=main_module_config"):
+        assert all(forest.score(secrets_scan.features(f, b, a, words)) < 0.5 for _, _, f, b, a in secrets_scan.candidates(f"the lines {text} and others".encode())), text
 
 
 def test_secret_scan(spark):
     key = hashlib.sha1(b"k").hexdigest()
-    texts = [None, "", f'x token = "{key}" y', f"see commit {key} for more", "é" * 30 + f' api_key: "{key}"']
-    got = {(r["doc_id"], r["is_secret"]): r for r in secrets_scan.scan(docs_of(spark, texts)).collect()}
-    assert set(got) == {(2, True), (3, False), (4, True)}
-    r = got[4, True]
-    assert texts[4].encode()[r["start_byte"] : r["end_byte"]].decode() == key == r["found"]
+    texts = [None, "", f'x token = "{key}" y', f"see commit {key} for more", "é" * 30 + f' api_key: "{key}"', f"token={key}", f"token={key}", ("word " * 60_000) + f"token={key}"]
+    rows = collect(secrets_scan.scan(docs_of(spark, texts, [0, 1, 2, 3, 4, 5, 5, 7]), vocabulary=WORDS))
+    assert {(r[0], r[5]) for r in rows} == {(2, True), (3, False), (4, True), (5, True), (7, True)} and sum(r[0] == 5 for r in rows) == 2
+    for doc, a, e, found, *_ in rows:
+        assert texts[doc].encode()[a:e].decode() == key == found
     assert secrets_scan.scan(docs_of(spark, texts).limit(0)).count() == 0
 
 
+def test_planted_secrets_of_the_documents(spark, sf_dir):
+    """The query's rows against a plain pass over the whole table; every planted token is found, and little else is."""
+    sf_dir = sf_dir.replace("sf0.001", "sf0.01")
+    docs = {r["doc_id"]: r["text"] or "" for r in spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id", "text").collect()}
+    got = {(r["doc_id"], r["start_byte"], r["end_byte"]): r for r in QUERIES["op4_secret_scan"](spark, sf_dir).collect()}
+    forest, words, want = secrets_scan.trained(None, WORDS), secrets_scan.dictionary(WORDS), {}
+    for i, t in docs.items():
+        for a, e, found, before, after in secrets_scan.candidates(t.encode()):
+            want[i, a, e] = (hashlib.sha256(found.encode()).hexdigest(), forest.score(secrets_scan.features(found, before, after, words)))
+    assert {k: (r["found_sha256"], r["score"]) for k, r in got.items()} == want
+    planted = {(i, len(t[: m.start(1)].encode()), len(t[: m.end(1)].encode())) for i, t in docs.items() for m in re.finditer(r'token = "([0-9a-f]{40})"', t)}
+    flagged = {k for k, r in got.items() if r["is_secret"]}
+    assert planted and planted <= flagged and len(planted) / len(flagged) > 0.9
+
+
 # ---- shared parts
 
 def test_grouped_cuts_at_keys():
