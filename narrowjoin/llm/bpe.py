@@ -134,7 +134,7 @@ class Backtracker:
     that is decided once for each pair and kept. Each place fails at most once, so the work is linear.
     """
 
-    def __init__(self, vocabulary: Vocabulary, keep: int = 1 << 20):
+    def __init__(self, vocabulary: Vocabulary, keep: int = 1 << 17):
         v = vocabulary
         self.made: dict[str, int] = {}
         self.parts: dict[str, tuple[str, str]] = {}

@@ -11,28 +11,32 @@ from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
-import regex
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from tokenizers import Regex, normalizers, pre_tokenizers
 
 from narrowjoin.llm.bpe import Backtracker, Vocabulary, merge_count
 from narrowjoin.llm.common import mapped, utf8
 
-#: Pre-token patterns, fixed by the tokenizer files.
-BYTE_LEVEL = regex.compile(r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+")
-WORD_LEVEL = regex.compile(r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+")
-#: The same over characters of :func:`plain` texts, for the faster standard engine; the order of exclusive choices differs.
+#: White space as the tokenizer files' patterns have it, as a set of a regular expression (fixed values).
+SPACE = "\\t-\\r \\x85\\xa0\\u1680\\u2000-\\u200a\\u2028\\u2029\\u202f\\u205f\\u3000"
+#: Pre-token patterns, fixed by the tokenizer files; L and N stand for letters and numbers, S for white space.
+BYTE_LEVEL = "'s|'t|'re|'ve|'m|'ll|'d| ?[L]+| ?[N]+| ?[^SLN]+|[S]+(?![^S])|[S]+"
+WORD_LEVEL = "'s|'t|'re|'ve|'m|'ll|'d|[L]+|[N]|[^SLN]+"
+#: The same over characters of :func:`plain` texts, by short sets; the order of exclusive choices differs.
 BYTE_LEVEL_PLAIN = re.compile(r" ?[^\W\d_]+|'(?:s|t|re|ve|m|ll|d)| ?[0-9]+| ?(?:[^\s\w]|_)+|\s+(?!\S)|\s+")
 WORD_LEVEL_PLAIN = re.compile(r"[^\W\d_]+|'(?:s|t|re|ve|m|ll|d)|[0-9]|(?:[^\s\w]|_)+")
-#: Pre-tokens whose results a worker keeps; beyond it starts anew, so memory is bounded and results are not.
-CACHE = 900_000
+#: Pre-tokens whose results a worker keeps in each of two generations (about 25 MB each); results don't depend on it.
+CACHE = 120_000
 #: Longer pre-tokens are not kept.
 CACHED_LENGTH = 40
+#: Code points from here on have no character in any version of the standard but tags and private use.
+PLANES = 0x40000
 _known = {chr(c): chr(c) in "\t\n\x0b\x0c\r" or chr(c).isprintable() for c in range(128)}
 
 
 def plain(text: str) -> bool:
-    """Only ASCII without control characters, and letters: there both regular expression engines agree on every class."""
+    """Only ASCII without control characters, and letters: there short sets of the standard engine agree with every class."""
     for c in set(text):
         known = _known.get(c)
         if known is None:
@@ -42,14 +46,59 @@ def plain(text: str) -> bool:
     return True
 
 
+@lru_cache(maxsize=2)
+def members(kind: str) -> str:
+    """Letters (L) or numbers (N) as ranges of a set.
+
+    Characters that Python's tables know have one class in all later versions; the tokenizers library is asked about
+    the code points that they do not know, as its tables may be of another version.
+    """
+    have, unknown = [], []
+    for c in range(PLANES):
+        category = unicodedata.category(chr(c))
+        if category[0] == kind:
+            have.append(c)
+        elif category == "Cn":
+            unknown.append(c)
+    found = pre_tokenizers.Split(Regex(rf"\p{{{kind}}}+"), "removed", invert=True).pre_tokenize_str("".join(map(chr, unknown)))
+    at = np.array(sorted(have + [unknown[k] for _, (a, b) in found for k in range(a, b)]))
+    cuts = np.flatnonzero(np.r_[True, np.diff(at) > 1, True])
+    return "".join(f"\\U{at[a]:08x}-\\U{at[b - 1]:08x}" for a, b in zip(cuts[:-1], cuts[1:], strict=True))
+
+
+@lru_cache(maxsize=2)
+def pattern(text: str) -> re.Pattern:
+    """A pre-token pattern with its sets written out."""
+    return re.compile(re.sub("[SLN]", lambda m: SPACE if m[0] == "S" else members(m[0]), text))
+
+
+@lru_cache(maxsize=1)
+def _library_form():  # noqa: ANN202
+    return normalizers.Sequence([normalizers.NFC(), normalizers.Lowercase()])
+
+
+def normal(text: str) -> str:
+    """Composed and in lower case, as the word-level file has it; white space is left to the pattern."""
+    if text.isascii():
+        return text.lower()
+    if not plain(text) and any(unicodedata.category(c) == "Cn" for c in set(text)):
+        return _library_form().normalize_str(text)  # characters newer than Python's tables
+    return unicodedata.normalize("NFC", text).replace("Σ", "σ").lower()  # lower case of a character alone, not by its place
+
+
 class Memo(dict):
+    """Results by pre-token in two generations: when the younger is full it takes the place of the older."""
+
     def __init__(self, make: Callable[[str], object]):
-        self.make = make
+        self.make, self.older = make, {}
 
     def __missing__(self, key: str):
-        value = self.make(key)
+        value = self.older.get(key)
+        if value is None:
+            value = self.make(key)
         if len(key) <= CACHED_LENGTH:
             if len(self) >= CACHE:
+                self.older = dict(self)
                 self.clear()
             self[key] = value
         return value
@@ -60,13 +109,13 @@ def pieces(text: str, added: list[str]) -> Iterator[tuple[str, bool]]:
     if not any(a in text for a in added):
         yield text, False
         return
-    for k, part in enumerate(regex.split("(" + "|".join(regex.escape(a) for a in sorted(added, key=len, reverse=True)) + ")", text)):
+    for k, part in enumerate(re.split("(" + "|".join(re.escape(a) for a in sorted(added, key=len, reverse=True)) + ")", text)):
         if part:
             yield part, bool(k % 2)
 
 
 def byte_level(text: str) -> list[str]:
-    return (BYTE_LEVEL_PLAIN if plain(text) else BYTE_LEVEL).findall(text)
+    return (BYTE_LEVEL_PLAIN if plain(text) else pattern(BYTE_LEVEL)).findall(text)
 
 
 class Counter:
@@ -105,10 +154,8 @@ class Codec:
     def pretokens(self, text: str) -> list[str]:
         if not self.vocabulary.suffix:
             return byte_level(text)
-        if not text.isascii():
-            text = unicodedata.normalize("NFC", text).replace("Σ", "σ")  # lower case of a character alone, not by its place
-        text = text.lower()
-        return (WORD_LEVEL_PLAIN if plain(text) else WORD_LEVEL).findall(text)
+        text = normal(text)
+        return (WORD_LEVEL_PLAIN if plain(text) else pattern(WORD_LEVEL)).findall(text)
 
     def encode(self, text: str) -> list[int]:
         ids: list[int] = []
