@@ -7,13 +7,13 @@ import time
 import uuid
 from collections.abc import Callable, Iterator, Sequence
 from contextlib import contextmanager
-from dataclasses import asdict, dataclass, field
+from dataclasses import asdict, dataclass, field, replace
 
 from pyspark.sql import DataFrame, Row, SparkSession, Window
 from pyspark.sql import functions as F
 
 from narrowjoin.model import Catalog, ConjunctiveQuery
-from narrowjoin.operators.execute import bind_atom, common_types, fold, join_step, joined_variables, project, run
+from narrowjoin.operators.execute import Part, bound_rows, common_types, domains, fold, join_parts, joined_variables, project, run, scan_part, stage
 from narrowjoin.plans.methods import JoinProject, PlanNode, Scan, inner_nodes, make_plan, plan_width
 
 
@@ -82,21 +82,30 @@ def with_timeout(spark: SparkSession, seconds: float, job: Callable[[], object])
 
 
 def measure(q: ConjunctiveQuery, catalog: Catalog, method: str, timeout_s: float = 60.0, **options) -> Report:
-    """Generate, compile and run once. A run that takes too long is recorded as such, never left out."""
+    """Generate, compile and run once, all under one time limit. A run that takes too long is recorded as such, never left out.
+
+    What runs is the plan that was compiled (its rows are counted as they come), so execution holds no second compilation.
+    """
     spark = next(iter(catalog.values())).df.sparkSession
-    t0 = time.perf_counter()
     plan = make_plan(q, method, **options)
     report = Report(method, len(q.atoms), plan_width(plan))
-    df = run(q, catalog, method, **options) if method == "naive" else fold(plan, q, catalog)
-    report.generate_s = time.perf_counter() - t0
-    report.compile_s = sum(compile_phases(df).values())
-    t0 = time.perf_counter()
+    marks: list[float] = [time.perf_counter()]
+
+    def work() -> int:
+        df = run(q, catalog, method, **options) if method == "naive" else fold(plan, q, catalog)
+        marks.append(time.perf_counter())
+        report.compile_s = sum(compile_phases(df).values())
+        marks.append(time.perf_counter())
+        return int(df._jdf.queryExecution().toRdd().count())
+
     try:
-        n, report.status = with_timeout(spark, timeout_s, lambda: len(df.take(1)) if q.is_boolean else df.count())
+        n, report.status = with_timeout(spark, timeout_s, work)
         report.rows = -1 if n is None else int(n)
     except Exception as e:  # noqa: BLE001  a method that breaks on an instance is a result too
         report.status = type(e).__name__
-    report.execute_s = time.perf_counter() - t0
+    marks.append(time.perf_counter())
+    report.generate_s = marks[1] - marks[0]
+    report.execute_s = marks[-1] - marks[2] if len(marks) > 3 else 0.0
     return report
 
 
@@ -129,20 +138,21 @@ def compile_study(spark: SparkSession, catalog: Catalog, queries: Sequence[tuple
 
 
 def trace(q: ConjunctiveQuery, catalog: Catalog, plan: PlanNode) -> list[Step]:
-    """Rows and arity after each step, one job for each: the intermediate sizes that the methods are about."""
-    types = common_types(q, catalog)
-    made: dict[int, DataFrame] = {}
+    """Rows and arity after each step: the intermediate sizes that the methods are about. Each step is written once and the
+    next one reads it, so no step runs twice."""
+    types, joined, sizes = common_types(q, catalog), joined_variables(q), domains(q, catalog)
+    made: dict[int, Part] = {}
     out = []
     for n in inner_nodes(plan):
         if isinstance(n, Scan):
-            a = q.atoms[n.atom]
-            made[id(n)] = bind_atom(a, catalog[a.relation], n.out, joined_variables(q), types, n.dedupe)
+            made[id(n)] = scan_part(n, q, catalog, joined, types)
             continue
         assert isinstance(n, JoinProject)
-        df = made.pop(id(n.children[0]))
+        part = made.pop(id(n.children[0]))
         for c in n.children[1:]:
-            df = join_step(df, made.pop(id(c)))
-        df = made[id(n)] = project(df, n.out, n.dedupe)
+            part = join_parts(part, made.pop(id(c)))
+        df = stage(project(part.df, n.out, n.dedupe))
+        made[id(n)] = Part(df if part.rows is None else df.coalesce(1), bound_rows(n.out, part.rows, sizes) if n.dedupe else part.rows)
         out.append(Step(n.label, len(n.scope), len(n.out), df.count()))
     return out
 
@@ -201,3 +211,68 @@ def plan_stats(df: DataFrame) -> dict[str, int]:
     return {k: len(re.findall(rf"(?<![A-Za-z]){k}(?![A-Za-z])", head)) for k in kinds}
 
 
+def standings(points: DataFrame) -> DataFrame:
+    """Within an order: dense place, third of the field and the second best time; over orders: the median of those at most one
+    away, and the method's time at its second order."""
+    by_n = Window.partitionBy("n").orderBy("execute_s")
+    whole = Window.partitionBy("n").orderBy("execute_s", "method").rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
+    near = Window.partitionBy("method").orderBy("n").rangeBetween(-1, 1)
+    upto = Window.partitionBy("method").orderBy("n").rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
+    return points.select(
+        "method", "n", F.dense_rank().over(by_n).alias("dense_place"), F.ntile(3).over(Window.partitionBy("n").orderBy("execute_s", "method")).alias("third"),
+        F.nth_value("execute_s", 2).over(whole).alias("second_best"), F.avg("execute_s").over(near).alias("moving"), F.nth_value("execute_s", 2).over(upto).alias("at_second"))
+
+
+def runtime_bytes(df: DataFrame) -> dict[str, int]:
+    """Run the compiled plan and read what its operators counted: bytes shuffled and spilled, bytes broadcast."""
+    qe = df._jdf.queryExecution()
+    qe.toRdd().count()
+    out = {"shuffle_bytes": 0, "spill_bytes": 0, "broadcast_bytes": 0}
+    seen: set[int] = set()
+    todo = [qe.executedPlan()]
+    while todo:
+        node = todo.pop()
+        if node.id() in seen:
+            continue
+        seen.add(node.id())
+        kind = node.getClass().getSimpleName()
+        if kind == "AdaptiveSparkPlanExec":
+            todo.append(node.executedPlan())
+        elif kind.endswith("QueryStageExec"):
+            todo.append(node.plan())
+        children = node.children()
+        todo += [children.apply(i) for i in range(children.size())]
+        metrics = node.metrics()
+        for key, name in (("shuffleBytesWritten", "shuffle_bytes"), ("spillSize", "spill_bytes")):
+            if metrics.contains(key):
+                out[name] += int(metrics.apply(key).value())
+        if kind == "BroadcastExchangeExec":
+            out["broadcast_bytes"] += int(metrics.apply("dataSize").value())
+    return out
+
+
+def cost_based_study(spark: SparkSession, catalog: Catalog, queries: Sequence[tuple[float, ConjunctiveQuery]], threshold: int, timeout_s: float = 60.0) -> list[dict]:
+    """Compile seconds of the naive text when the host planner searches all join orders of up to ``threshold`` atoms by cost.
+
+    The search needs statistics, so the relations are written as tables of the catalog and analysed, and dropped at the end.
+    """
+    names = sorted(catalog)
+    tables = {n: f"cost_study_{n}" for n in names}
+    rows: list[dict] = []
+    try:
+        for n in names:
+            spark.sql(f"drop table if exists {tables[n]}")
+            catalog[n].df.write.format("parquet").saveAsTable(tables[n])
+            spark.sql(f"analyze table {tables[n]} compute statistics for all columns")
+        held = {n: replace(catalog[n], df=spark.table(tables[n]), rows=None) for n in names}
+        with planner(spark, cbo_enabled=True, cbo_planStats_enabled=True, cbo_joinReorder_enabled=True, cbo_joinReorder_dp_threshold=threshold):
+            for density, q in queries:
+                began = time.perf_counter()
+                found, status = with_timeout(spark, timeout_s, lambda q=q: sum(compile_phases(run(q, held, "naive")).values()))
+                rows.append({"density": density, "atoms": len(q.atoms), "method": "cost-based", "compile_s": round(time.perf_counter() - began if found is None else float(found), 3), "status": status})
+                if status != "ok":
+                    break
+    finally:
+        for n in names:
+            spark.sql(f"drop table if exists {tables[n]}")
+    return rows

@@ -24,12 +24,17 @@ Term = str | Const
 
 @dataclass(frozen=True, eq=False)
 class Relation:
-    """A named DataFrame of flat columns. ``is_set``: known to have no duplicate rows. ``tiny``: fits one task by construction."""
+    """A named DataFrame of flat columns. ``is_set``: known to have no duplicate rows.
+
+    ``rows``: a proven bound on its rows, for relations that are small by construction; such a frame is one partition.
+    ``domain``: a bound on the different values of each column, if there is a better one than ``rows``.
+    """
 
     name: str
     df: DataFrame
     is_set: bool = False
-    tiny: bool = False
+    rows: int | None = None
+    domain: int | None = None
 
     def __post_init__(self) -> None:
         for f in self.df.schema.fields:

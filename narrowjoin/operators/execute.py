@@ -2,21 +2,25 @@
 
 from __future__ import annotations
 
+import atexit
+import math
 import tempfile
 import uuid
-from collections.abc import Iterable
+from collections.abc import Iterable, Mapping
+from dataclasses import dataclass
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from narrowjoin.model import Atom, Catalog, ConjunctiveQuery, Const, Relation
+from narrowjoin.model import Atom, Catalog, ConjunctiveQuery, Const, QueryError, Relation
 from narrowjoin.plans import sqltext
 from narrowjoin.plans.methods import JoinProject, PlanNode, Scan, inner_nodes, make_plan
 
 #: Stands for the columns of a relation without columns: present means the empty tuple is in it.
 GUARD = "_holds"
-#: A tiny relation is one task by construction; dedupe and joins then need no exchange.
+#: Rows up to which an intermediate that is small by construction is sent to its joins; beyond it Spark decides.
+SMALL_ROWS = 200_000
 JOIN_HINTS = (None, "broadcast", "shuffle_hash", "merge")
 
 
@@ -91,6 +95,46 @@ def project(df: DataFrame, out: Iterable[str], dedupe: bool, mode: str = "twopha
     return df.distinct()
 
 
+@dataclass(frozen=True)
+class Part:
+    """A frame, a proven bound on its rows (None: none), and whether it is an atom as it was bound."""
+
+    df: DataFrame
+    rows: int | None = None
+    atom: bool = False
+
+
+def domains(q: ConjunctiveQuery, catalog: Catalog) -> dict[str, int]:
+    """Values that a variable can take at most, where an atom over a small relation has it."""
+    out: dict[str, int] = {}
+    for a in q.atoms:
+        r = catalog[a.relation]
+        if r.rows is not None:
+            for v in a.variables:
+                out[v] = min(out.get(v, 1 << 62), r.domain if r.domain is not None else r.rows)
+    return out
+
+
+def bound_rows(out: Iterable[str], had: int | None, sizes: Mapping[str, int]) -> int | None:
+    """Rows of a set over ``out``: what it had at most, or the product of its variables' domains."""
+    out = list(out)
+    if had is None or not all(v in sizes for v in out):
+        return had
+    return min(had, math.prod(sizes[v] for v in out))
+
+
+def join_parts(left: Part, right: Part, hint: str | None = None) -> Part:
+    """A natural join. Of two sides that are small by construction one is broadcast, an atom rather than a step's result:
+    the other side then stays the one partition that it is, and neither this join nor the dedupe behind it has an exchange."""
+    rows = None if left.rows is None or right.rows is None else left.rows * right.rows
+    if hint is None and rows is not None:
+        send = min((p for p in (left, right)), key=lambda p: (not p.atom, p.rows))
+        if send.rows <= SMALL_ROWS:
+            small = Part(F.broadcast(send.df), send.rows)
+            return Part(join_step(small.df, right.df) if send is left else join_step(left.df, small.df), rows)
+    return Part(join_step(left.df, right.df, hint), rows)
+
+
 def fold(plan: PlanNode, q: ConjunctiveQuery, catalog: Catalog, hint: str | None = None, mode: str = "twophase", staged: bool = False, every: int = 0) -> DataFrame:
     """One DataFrame for the plan, built from its leaves without recursion.
 
@@ -99,32 +143,39 @@ def fold(plan: PlanNode, q: ConjunctiveQuery, catalog: Catalog, hint: str | None
     """
     q.check(catalog)
     types = common_types(q, catalog)
-    joined = joined_variables(q)
+    joined, sizes = joined_variables(q), domains(q, catalog)
     nodes = inner_nodes(plan)
     parent = {id(c): n for n in nodes if isinstance(n, JoinProject) for c in n.children}
-    made: dict[int, DataFrame] = {}
+    made: dict[int, Part] = {}
     steps = 0
     for n in nodes:
         if isinstance(n, Scan):
-            a = q.atoms[n.atom]
-            made[id(n)] = bind_atom(a, catalog[a.relation], n.out, joined, types, n.dedupe)
+            made[id(n)] = scan_part(n, q, catalog, joined, types)
             continue
-        df = made.pop(id(n.children[0]))
+        part = made.pop(id(n.children[0]))
         for c in n.children[1:]:
-            df = join_step(df, made.pop(id(c)), hint)
+            part = join_parts(part, made.pop(id(c)), hint)
         up = parent.get(id(n))
         key = next((v for v in n.out if up is not None and any(v in c.out for c in up.children if c is not n)), None)
-        df = project(df, n.out, n.dedupe, mode, key)
+        df = project(part.df, n.out, n.dedupe, mode if part.rows is None else "twophase", key)
         steps += 1
         if staged or (every and steps % every == 0):
             df = stage(df)
             if staged and df.isEmpty():
                 return empty_answer(df.sparkSession, q, types)
-        made[id(n)] = df
-    df = made[id(plan)]
+            if part.rows is not None:
+                df = df.coalesce(1)
+        made[id(n)] = Part(df, bound_rows(n.out, part.rows, sizes) if n.dedupe else part.rows)
+    df = made[id(plan)].df
     return bit(df) if q.is_boolean else df.select(*q.free)
 
 
+def scan_part(n: Scan, q: ConjunctiveQuery, catalog: Catalog, joined: Iterable[str], types: dict[str, T.DataType]) -> Part:
+    a = q.atoms[n.atom]
+    r = catalog[a.relation]
+    return Part(bind_atom(a, r, n.out, joined, types, n.dedupe), r.rows, True)
+
+
 def bit(df: DataFrame) -> DataFrame:
     """One row: does the frame hold anything. Reading stops at the first row."""
     return df.limit(1).agg((F.count(F.lit(1)) > 0).alias("nonempty"))
@@ -136,11 +187,36 @@ def empty_answer(spark: SparkSession, q: ConjunctiveQuery, types: dict[str, T.Da
     return spark.createDataFrame([], T.StructType([T.StructField(v, types[v]) for v in q.free]))
 
 
+_staged: dict[str, str] = {}
+
+
+def staging_folder(spark: SparkSession) -> str:
+    """A folder of this application below ``spark.checkpoint.dir``, cleared at the end. Where that is unset, a temporary one
+    in local mode only: executors of a cluster share no temporary folder."""
+    app = spark.sparkContext.applicationId
+    if app not in _staged:
+        base = spark.conf.get("spark.checkpoint.dir", None)
+        if base is None:
+            if spark.sparkContext.master.split("[")[0] != "local":
+                raise QueryError("set spark.checkpoint.dir to a folder that all executors share")
+            base = f"file://{tempfile.gettempdir()}"
+        _staged[app] = f"{base.rstrip('/')}/steps-{uuid.uuid4().hex}"
+        atexit.register(_clear, spark, _staged[app])
+    return _staged[app]
+
+
+def _clear(spark: SparkSession, path: str) -> None:
+    try:
+        where = spark._jvm.org.apache.hadoop.fs.Path(path)
+        where.getFileSystem(spark._jsc.hadoopConfiguration()).delete(where, True)
+    except Exception:  # noqa: BLE001  the JVM may be gone when Python ends; the folder then stays to be cleared by hand
+        pass
+
+
 def stage(df: DataFrame) -> DataFrame:
-    """A table in the shared folder named by spark.checkpoint.dir (a temporary one only where that is unset, as in tests)."""
+    """A table in the shared folder: lineage ends here, and a lost executor costs its tasks only."""
     spark = df.sparkSession
-    base = spark.conf.get("spark.checkpoint.dir", None) or f"file://{tempfile.gettempdir()}"
-    path = f"{base.rstrip('/')}/steps-{uuid.uuid4().hex}"
+    path = f"{staging_folder(spark)}/{uuid.uuid4().hex}"
     df.write.parquet(path)
     return spark.read.schema(df.schema).parquet(path)
 

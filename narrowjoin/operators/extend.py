@@ -10,7 +10,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from narrowjoin.model import Atom, Catalog, ConjunctiveQuery, Const, QueryError, Relation
-from narrowjoin.operators.execute import bind_atom, common_types, fold, join_step, joined_variables, run
+from narrowjoin.operators.execute import Part, bind_atom, common_types, fold, join_parts, joined_variables, run, scan_part, stage
 from narrowjoin.plans import structure as S
 from narrowjoin.plans.methods import JoinProject, PlanNode, Scan, inner_nodes, plan_bucket, plan_join_tree
 
@@ -26,20 +26,22 @@ def count_solutions(q: ConjunctiveQuery, catalog: Catalog, order: str | Sequence
     types = common_types(q, catalog)
     one = F.lit(1).cast("decimal(38,0)")
     joined = joined_variables(q)
-    made: dict[int, DataFrame] = {}
+    made: dict[int, Part] = {}
     for n in inner_nodes(plan):
         if isinstance(n, Scan):
-            a = q.atoms[n.atom]
-            made[id(n)] = bind_atom(a, catalog[a.relation], n.out, joined, types).withColumn(WEIGHT, one)
+            part = scan_part(n, q, catalog, joined, types)
+            made[id(n)] = Part(part.df.withColumn(WEIGHT, one), part.rows, True)
             continue
-        df = made.pop(id(n.children[0]))
+        part = made.pop(id(n.children[0]))
         for c in n.children[1:]:
-            other = made.pop(id(c)).withColumnRenamed(WEIGHT, "_w")
-            df = join_step(df, other).withColumn(WEIGHT, (F.col(WEIGHT) * F.col("_w")).cast("decimal(38,0)")).drop("_w")
+            other = made.pop(id(c))
+            both = join_parts(part, Part(other.df.withColumnRenamed(WEIGHT, "_w"), other.rows, other.atom))
+            part = Part(both.df.withColumn(WEIGHT, (F.col(WEIGHT) * F.col("_w")).cast("decimal(38,0)")).drop("_w"), both.rows)
+        df = part.df
         if set(n.out) != set(n.scope):
             df = df.groupBy(*n.out).agg(F.coalesce(F.sum(WEIGHT), F.lit(0)).cast("decimal(38,0)").alias(WEIGHT))
-        made[id(n)] = df
-    df = made[id(plan)]
+        made[id(n)] = Part(df, part.rows)
+    df = made[id(plan)].df
     if q.is_boolean and q.variables:
         return df.agg(F.coalesce(F.sum(WEIGHT), F.lit(0)).cast("decimal(38,0)").alias(WEIGHT))
     return df.select(*q.free, WEIGHT)
@@ -68,8 +70,12 @@ def ear_join_tree(q: ConjunctiveQuery) -> S.JoinTree:
     return made[root]
 
 
-def semijoin_reduced(q: ConjunctiveQuery, catalog: Catalog) -> dict[int, DataFrame]:
-    """The atoms of an acyclic query, reduced to rows that take part in some full match: one pass up, one down."""
+def semijoin_reduced(q: ConjunctiveQuery, catalog: Catalog, staged: bool = True) -> dict[int, DataFrame]:
+    """The atoms of an acyclic query, reduced to rows that take part in some full match: one pass up, one down.
+
+    ``staged``: each atom is written when the pass upward has reduced it and again when the pass downward has, so a base
+    table is scanned once for each of its atoms and no plan holds another pass's.
+    """
     ears = S.ear_tree(q)
     if ears is None:
         raise QueryError("the query is cyclic; semijoins alone do not reduce it fully")
@@ -81,12 +87,16 @@ def semijoin_reduced(q: ConjunctiveQuery, catalog: Catalog) -> dict[int, DataFra
         if shared:
             rows[i] = rows[i].join(rows[by].select(*shared).distinct(), shared, "left_semi")
 
-    for i, p in ears:
+    for i, p in ears:  # what hangs on an atom comes before it
+        if staged:
+            rows[i] = stage(rows[i])
         if p >= 0:
             reduce(p, i)
     for i, p in reversed(ears):
         if p >= 0:
             reduce(i, p)
+            if staged:
+                rows[i] = stage(rows[i])
     return rows
 
 
@@ -109,7 +119,7 @@ def canonical_database(spark: SparkSession, q: ConjunctiveQuery) -> dict[str, Re
     for name, r in rows.items():
         values = ", ".join("(" + ", ".join("'" + str(x).replace("'", "''") + "'" for x in row) + ")" for row in dict.fromkeys(r))
         cols = ", ".join(f"c{i}" for i in range(len(r[0])))
-        made[name] = Relation(name, spark.sql(f"SELECT * FROM VALUES {values} AS t({cols})").coalesce(1), is_set=True, tiny=True)
+        made[name] = Relation(name, spark.sql(f"SELECT * FROM VALUES {values} AS t({cols})").coalesce(1), is_set=True, rows=len(r))
     return made
 
 
@@ -183,6 +193,31 @@ def estimated_cost(q: ConjunctiveQuery, order: Sequence[int], rows: Mapping[str,
     return total
 
 
+#: Atoms up to which all left-deep orders are compared.
+EXHAUSTIVE_ATOMS = 14
+
+
+def order_exhaustive(q: ConjunctiveQuery, rows: Mapping[str, int], ndv: Mapping[str, int], limit: int = EXHAUSTIVE_ATOMS) -> list[int]:
+    """The cheapest left-deep order of all, by dynamic programming over sets of atoms; refused beyond ``limit`` atoms."""
+    n = len(q.atoms)
+    if n > limit:
+        raise QueryError(f"{n} atoms have too many orders; the limit is {limit}")
+    best: dict[int, tuple[float, float, list[int]]] = {0: (0.0, 1.0, [])}
+    for _ in range(n):
+        grown: dict[int, tuple[float, float, list[int]]] = {}
+        for done, (cost, size, order) in best.items():
+            have = {v for i in order for v in q.atoms[i].variables}
+            for i in range(n):
+                if not done >> i & 1:
+                    a = q.atoms[i]
+                    after = size * rows[a.relation] / math.prod(max(1, ndv[v]) for v in a.variables if v in have)
+                    made = (cost + after, after, [*order, i])
+                    if done | 1 << i not in grown or made < grown[done | 1 << i]:
+                        grown[done | 1 << i] = made
+        best = grown
+    return next(iter(best.values()))[2]
+
+
 def order_genetic(q: ConjunctiveQuery, rows: Mapping[str, int], ndv: Mapping[str, int], seed: int = 42, population: int = 32, generations: int = 60) -> list[int]:
     """Left-deep order by a genetic search: order crossover, swap mutation, the better half survives."""
     rng = random.Random(seed)

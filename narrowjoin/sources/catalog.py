@@ -30,7 +30,7 @@ def register(spark: SparkSession, catalog: dict[str, Relation], prefix: str = ""
 
 def relation_of(spark: SparkSession, name: str, rows: Sequence[tuple], schema: str) -> Relation:
     """A relation from rows in hand; duplicates go."""
-    return Relation(name, spark.createDataFrame(list(dict.fromkeys(rows)), schema).coalesce(1), is_set=True, tiny=True)
+    return Relation(name, spark.createDataFrame(list(dict.fromkeys(rows)), schema).coalesce(1), is_set=True, rows=len(rows))
 
 
 def read_edges(spark: SparkSession, path: str, fmt: str = "csv", schema: str = "src string, dst string") -> DataFrame:
@@ -50,10 +50,24 @@ def graph_from(df: DataFrame, src: str, dst: str, max_edges: int = 1000) -> Grap
 
 
 def color_relation(spark: SparkSession, region: DataFrame, k: int = 3, name: str = "edge") -> Relation:
-    """All ordered pairs of different colours; the colours are the region keys below k (a non-equi self-join)."""
-    keys = region.where(F.col("r_regionkey") < k).select(F.col("r_regionkey").cast("long").alias("u")).coalesce(1)
+    """All ordered pairs of different colours; the colours are the region keys below k (a non-equi self-join).
+
+    The relation is made once and held as values: a query has it in very many atoms, and each would plan the join again.
+    """
+    keys = region.where(F.col("r_regionkey") < k).select(F.col("r_regionkey").cast("long").alias("u")).distinct().coalesce(1)
     other = keys.withColumnRenamed("u", "w")
-    return Relation(name, keys.join(F.broadcast(other), F.col("u") != F.col("w")).select("u", "w"), is_set=True, tiny=True)
+    return held(spark, name, keys.join(F.broadcast(other), F.col("u") != F.col("w")).select("u", "w"), k * (k - 1), k)
+
+
+def held(spark: SparkSession, name: str, df: DataFrame, rows: int, domain: int) -> Relation:
+    """A set of at most ``rows`` rows of whole numbers as values in the plan; more rows are refused."""
+    got = sorted(tuple(r) for r in df.limit(rows + 1).collect())
+    if len(got) > rows:
+        raise QueryError(f"{name} has more than {rows} rows")
+    types = [f.dataType.simpleString() for f in df.schema.fields]
+    values = ", ".join("(" + ", ".join(f"cast({v} as {t})" for v, t in zip(r, types, strict=True)) + ")" for r in got)
+    made = spark.sql(f"select * from values {values} as t({', '.join(df.columns)})") if got else df.where("false")
+    return Relation(name, made.coalesce(1), is_set=True, rows=rows, domain=domain)
 
 
 def truth_relations(spark: SparkSession, region: DataFrame, k: int) -> dict[str, Relation]:
@@ -68,7 +82,7 @@ def truth_relations(spark: SparkSession, region: DataFrame, k: int) -> dict[str,
         holds = F.lit(False)
         for i, s in enumerate(signs):
             holds = holds | (F.col(f"x{i}") == int(s))
-        out[clause_name(signs)] = Relation(clause_name(signs), cube.where(holds), is_set=True, tiny=True)
+        out[clause_name(signs)] = held(spark, clause_name(signs), cube.where(holds), 2**k, 2)
     return out
 
 

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import math
 import random
 from collections.abc import Sequence
 from dataclasses import dataclass
@@ -84,6 +85,8 @@ Clause = tuple[tuple[str, bool], ...]
 
 def random_clauses(k: int, n: int, m: int, seed: int = 42) -> list[Clause]:
     """m distinct clauses over k different variables of n, each with a random sign."""
+    if k > n or m > math.comb(n, k) * 2**k:
+        raise ValueError(f"{n} variables have no {m} distinct clauses of {k}")
     rng = random.Random(seed)
     out: dict[Clause, None] = {}
     while len(out) < m:

@@ -116,8 +116,12 @@ def test_trace_stays_within_bounds(spark, sf_dir):
 
 def test_plan_shapes(spark, sf_dir):
     q, cat = W.structured_coloring(spark, sf_dir, "ladder", 3)
-    stats = Me.plan_stats(run(q, cat, "bucket"))
-    assert not stats["CartesianProduct"] and stats["BroadcastHashJoin"] + stats["SortMergeJoin"] >= 6
+    for family, n in (("ladder", 3), ("ladder", 12), ("augladder", 4)):
+        q, cat = W.structured_coloring(spark, sf_dir, family, n)
+        for m in ("early", "bucket", "treedec"):
+            stats = Me.plan_stats(run(q, cat, m))
+            assert not stats["Exchange"] and not stats["CartesianProduct"] and not stats["SortMergeJoin"] and stats["BroadcastHashJoin"] == len(q.atoms) - 1, (family, n, m)
+    assert not Me.plan_stats(extend.count_solutions(q, cat))["Exchange"]
     cat = C.star_relations(spark, sf_dir)
     q = parse_rule("ans(s) <- sp(s, p), brand(p, b)")
     fused = Me.plan_stats(run(q, cat, "early", mode="fused"))
@@ -166,7 +170,97 @@ def test_semijoin_needs_acyclic(spark, sf_dir):
     with pytest.raises(QueryError):
         extend.run_semijoin(q, cat)
     q, cat = W.snowflake(spark, sf_dir)
-    assert extend.same_answer(extend.run_semijoin(q, cat), run(q, cat, "bucket"))
+    reduced = extend.run_semijoin(q, cat)
+    assert extend.same_answer(reduced, run(q, cat, "bucket"))
+    read = [f for f in reduced._jdf.queryExecution().optimizedPlan().toString().split("\n") if "Relation" in f]
+    assert len(read) == len(q.atoms) and all(v.inputFiles() and "steps-" in v.inputFiles()[0] for v in extend.semijoin_reduced(q, cat).values())
+
+
+def test_frames_that_differ_in_values(spark):
+    a = spark.createDataFrame([(1.5, 7), (2.0, 8), (1.0, 7)], "k double, p long")
+    b = spark.createDataFrame([(1, 10), (2, 20)], "j int, w long")
+    with pytest.raises(QueryError, match="cast"):
+        from_dataframe(a.join(b, a.k.cast("int") == b.j).select("w", "p").distinct())
+    nulls = spark.createDataFrame([(1, None), (2, 5)], "x long, y long")
+    hidden = spark.createDataFrame([(1, 4), (2, 6)], "x1 long, other long")
+    narrow = spark.createDataFrame([(1, 2), (2, 1)], "s short, t int")
+    for df in (nulls.where("y is not null").select("x").distinct(), hidden.join(b, hidden.x1 == b.j).select("x1").distinct(), hidden.join(nulls, hidden.x1 == nulls.x).select("x1", "y").distinct(),
+               narrow.join(hidden, narrow.s == hidden.x1).where("t = 2").select("s", "other").distinct(), narrow.join(b, narrow.t == b.j).where("s = 1").select(F.col("w").alias("X1"), "t").distinct()):
+        q, cat = from_dataframe(df)
+        assert rows(run(q, cat, "bucket")) == rows(df)
+
+
+@pytest.mark.parametrize("seed", range(6))
+def test_random_frames_as_queries(spark, seed):
+    rng = random.Random(seed)
+    pick = lambda: rng.choice([0, 1, 2, None])
+    frames = [spark.createDataFrame([(pick(), pick()) for _ in range(6)], f"x{2 * i} long, x{2 * i + 1} {rng.choice(['int', 'long', 'short'])}") for i in range(3)]
+    df = frames[0]
+    for i, f in enumerate(frames[1:], 1):
+        left, right = f"x{rng.randrange(2 * i)}", f"x{2 * i + rng.randrange(2)}"
+        df = df.join(f, F.col(left) == F.col(right)) if rng.random() < 0.8 else df.crossJoin(f)
+    for _ in range(rng.randrange(3)):
+        c = f"x{rng.randrange(6)}"
+        df = df.where(rng.choice([F.col(c).isNotNull(), F.col(c) == 1, F.col(c) == F.col(f"x{rng.randrange(6)}")]))
+    df = df.select(*sorted(rng.sample([f"x{k}" for k in range(6)], rng.randint(1, 3)))).distinct()
+    try:
+        q, cat = from_dataframe(df)
+    except QueryError as e:
+        assert "constant" in str(e)
+        return
+    assert rows(run(q, cat, "bucket").select(*df.columns) if set(df.columns) <= set(q.free) else run(q, cat, "bucket")) == rows(df if set(df.columns) <= set(q.free) else df.select(*q.free).distinct())
+
+
+def test_weights_and_exhaustive_orders(spark):
+    q = parse_rule("ans(a) <- e(a, b), e(b, c), e(c, d), e(d, a), e(b, d)")
+    heavy = {"a": 1, "b": 100, "c": 1, "d": 1}
+    narrow, plain = M.plan_bucket(q, "minweight", weights=heavy), M.plan_bucket(q, "mindeg")
+    assert extend.weighted_width(narrow, heavy) <= extend.weighted_width(plain, heavy)
+    q = parse_rule("ans(a) <- big(a, b), big(b, c), small(c), big(c, d), small(d)")
+    sizes, ndv = {"big": 10000, "small": 2}, {"a": 100, "b": 100, "c": 100, "d": 100}
+    import itertools
+
+    least = min(extend.estimated_cost(q, o, sizes, ndv) for o in itertools.permutations(range(5)))
+    assert extend.estimated_cost(q, extend.order_exhaustive(q, sizes, ndv), sizes, ndv) == pytest.approx(least)
+    with pytest.raises(QueryError):
+        extend.order_exhaustive(parse_rule("ans(a) <- " + ", ".join(f"big(a, b{i})" for i in range(20))), sizes, ndv)
+    with pytest.raises(ValueError):
+        I.random_clauses(2, 3, 13)
+
+
+def test_runtime_bytes_and_layout(spark, sf_dir, tmp_path):
+    t = C.table(spark, sf_dir, "lineitem")
+    got = Me.runtime_bytes(t.groupBy("l_suppkey").count())
+    assert got["shuffle_bytes"] > 0 and got["spill_bytes"] == 0
+    kept = relational.save(t.select("l_orderkey", "l_suppkey"), str(tmp_path / "ranges"), ["l_orderkey"], 4)
+    spans = sorted(tuple(r) for r in kept.groupBy(F.input_file_name().alias("f")).agg(F.min("l_orderkey"), F.max("l_orderkey")).select("min(l_orderkey)", "max(l_orderkey)").collect())
+    assert kept.count() == t.count() and len(spans) == 4 and all(a[1] < b[0] for a, b in zip(spans, spans[1:], strict=False))
+
+
+def test_cost_based_study(spark, sf_dir):
+    cat = C.truth_relations(spark, C.table(spark, sf_dir, "region"), 3)
+    made = [(1.0, I.sat_query(I.random_clauses(3, 5, 5)))]
+    got = Me.cost_based_study(spark, cat, made, 8, 30.0)
+    assert [r["status"] for r in got] == ["ok"] and got[0]["compile_s"] > 0 and not spark.catalog.tableExists("cost_study_clause_ppp")
+
+
+def test_variants_of_methods(spark, sf_dir):
+    q, cat = W.golden(spark, sf_dir)
+    want = rows(run(q, cat, "straightforward"))
+    assert rows(run(q, cat, "early", dedupe="end")) == want
+    for tie in ("vars", "occurrences"):
+        for connected in (False, True):
+            order = M.greedy_atom_order(q, tie=tie, connected=connected)
+            assert rows(fold(M.plan_early(q, order), q, cat)) == want and sorted(order) == list(range(5))
+    touched = set()
+    for i in M.greedy_atom_order(q, connected=True):
+        assert not touched or touched & set(q.atoms[i].variables)
+        touched |= set(q.atoms[i].variables)
+    assert rows(run(q, cat, "bucket", every=2)) == rows(run(q, cat, "bucket", hint="shuffle_hash")) == want
+    C.register(spark, cat, "some_")
+    assert spark.table("some_edge").count() == 6
+    other = C.other_relations(spark, sf_dir)
+    assert other["host"].df.where("host is not null").count() and other["prop"].df.where("k is not null").count()
 
 
 def test_relational(spark):
@@ -176,6 +270,11 @@ def test_relational(spark):
     spans = spark.createDataFrame([(0.0, 2.0, "x"), (2.5, 9.0, "y"), (4.0, 4.0, "none")], "a double, b double, n string")
     assert rows(relational.range_join(left, spans, "t", "a", "b", 1.5).select("t", "n")) == [(1.0, "x"), (3.0, "y"), (5.0, "y")]
     assert relational.semi(left, right, ["k"]).count() == 3 and relational.anti(left, right, ["k"]).count() == 1
+    wide = spark.createDataFrame([(float(k), float(k) + 2.0 ** (k % 11)) for k in range(40)], "a double, b double")
+    marks = spark.createDataFrame([(k * 7.3,) for k in range(30)], "t double")
+    assert relational.range_join(marks, wide, "t", "a", "b", 1.0).count() == marks.join(wide, (marks.t >= wide.a) & (marks.t < wide.b)).count()
+    hot = relational.salted_join(spark.range(64, numPartitions=1).select(F.lit(1).alias("k")), right.select("k").distinct(), ["k"], 8)
+    assert hot.count() == 64
     assert relational.salted_join(left, right.drop("t"), ["k"], 4).count() == left.join(right.drop("t"), "k").count() == 5
     assert relational.broadcast_if_small(right)._jdf.toString()
     assert relational.top_edges(right, "k", "t", 1).count() == 2

@@ -34,5 +34,9 @@ def test_windows_and_dedupe(spark, source, tmp_path):
     q.awaitTermination(120)
     assert 0 < spark.table("seen").count() <= table.count()
     both = cq.interval_join(stream, stream.withColumnRenamed("ts", "ts2"), "user_id", "ts", "ts2", "1 hour")
-    assert both.isStreaming
+    q = both.writeStream.format("memory").queryName("both").option("checkpointLocation", str(tmp_path / "cp2")).trigger(availableNow=True).start()
+    q.awaitTermination(120)
+    rows = {(r["user_id"], r["ts"]) for r in table.collect()}
+    got = {(r[0], r[2], r[5]) for r in spark.table("both").collect()}
+    assert all((u, a) in rows and (u, b) in rows and 0 <= (b - a).total_seconds() <= 3600 for u, a, b in got) and len(got) > 0
     assert cq.windowed(table, "ts", "5 minutes", session=True).where(F.col("w").isNull()).count() == 0
