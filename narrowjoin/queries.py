@@ -2,13 +2,13 @@
 
 from __future__ import annotations
 
-from collections.abc import Callable
+from collections.abc import Callable, Sequence
 from functools import partial
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from narrowjoin.functions.measure import compile_study, cube_report, pivot_report, rollup_report, speedups, trace
+from narrowjoin.functions.measure import compile_study, cube_report, pivot_report, rollup_report, speedups, standings, trace
 from narrowjoin.functions.sqlfn import widths_by_graph
 from narrowjoin.model import ConjunctiveQuery, occurrences, pick_free
 from narrowjoin.operators import extend
@@ -42,6 +42,12 @@ RELATIONS = {
     "lips": "SELECT DISTINCT l_orderkey AS o, l_partkey AS p, l_suppkey AS s FROM lineitem",
     "brand": "SELECT p_partkey AS p, p_brand AS b FROM part",
     "psize": "SELECT p_partkey AS p, p_size::BIGINT AS z FROM part",
+    "sp_ret": "SELECT DISTINCT l_suppkey AS s, l_partkey AS p FROM lineitem WHERE l_returnflag = 'R' AND l_quantity >= 49",
+    "sp_acc": "SELECT DISTINCT l_suppkey AS s, l_partkey AS p FROM lineitem WHERE l_returnflag = 'A' AND l_quantity >= 49",
+    "li_ret": "SELECT DISTINCT l_orderkey AS o, l_suppkey AS s FROM lineitem WHERE l_returnflag = 'R' AND l_quantity >= 49",
+    "line1": "SELECT DISTINCT l_orderkey AS o, l_partkey AS p, l_suppkey AS s FROM lineitem WHERE l_linenumber = 1",
+    "line2": "SELECT DISTINCT l_orderkey AS o, l_partkey AS p, l_suppkey AS s FROM lineitem WHERE l_linenumber = 2",
+    "did_rare": "SELECT DISTINCT user_id AS u, event_type AS t FROM events WHERE value > 190",
     "did": "SELECT DISTINCT user_id AS u, event_type AS t FROM events",
     "did_sparse": "SELECT DISTINCT user_id AS u, event_type AS t FROM events WHERE value > 100",
     "doc": "SELECT doc_id AS d, lang AS l, source AS s FROM documents",
@@ -49,7 +55,7 @@ RELATIONS = {
     "next": "SELECT DISTINCT a, b FROM (SELECT role AS a, lead(role) OVER (PARTITION BY conv_id ORDER BY turn) AS b FROM conversations) x WHERE b IS NOT NULL",
     "token": "SELECT DISTINCT item, tok FROM (SELECT item_id AS item, unnest(regexp_split_to_array(lower(text), '[^a-z]+')) AS tok FROM benchmark) x WHERE tok <> ''",
 }
-COLUMNS = {"edge": ("u", "w"), "nothing": ("u", "w"), "reg": ("r", "name"), "nat": ("n", "r"), "cust": ("c", "n"), "supp": ("s", "n"), "ord": ("o", "c"), "li": ("o", "s"), "sp": ("s", "p"), "sp_sel": ("s", "p"), "lips": ("o", "p", "s"), "brand": ("p", "b"), "psize": ("p", "z"), "did": ("u", "t"), "did_sparse": ("u", "t"), "doc": ("d", "l", "s"), "lab": ("d", "q", "t"), "next": ("a", "b"), "token": ("item", "tok")}
+COLUMNS = {"edge": ("u", "w"), "nothing": ("u", "w"), "reg": ("r", "name"), "nat": ("n", "r"), "cust": ("c", "n"), "supp": ("s", "n"), "ord": ("o", "c"), "li": ("o", "s"), "sp": ("s", "p"), "sp_sel": ("s", "p"), "lips": ("o", "p", "s"), "brand": ("p", "b"), "psize": ("p", "z"), "sp_ret": ("s", "p"), "sp_acc": ("s", "p"), "li_ret": ("o", "s"), "line1": ("o", "p", "s"), "line2": ("o", "p", "s"), "did_rare": ("u", "t"), "did": ("u", "t"), "did_sparse": ("u", "t"), "doc": ("d", "l", "s"), "lab": ("d", "q", "t"), "next": ("a", "b"), "token": ("item", "tok")}
 
 
 def _with(q: ConjunctiveQuery, body: str, k: int = 3) -> str:
@@ -61,6 +67,24 @@ def naive_oracle(q: ConjunctiveQuery, k: int = 3) -> str:
     return _with(q, sqltext.naive(q, COLUMNS), k)
 
 
+def search_oracle(graph: I.Graph, kept: Sequence[str], k: int = 3) -> str:
+    """Colourings by search, from the graph alone: a state is the list of colours so far, and each next vertex takes every
+    colour that differs from its coloured neighbours'. No join of atoms is written, so nothing is shared with the emitters."""
+    place = {v: i for i, v in enumerate(dict.fromkeys(v for e in graph.edges for v in e), 1)}
+    tests = []
+    for v, i in place.items():
+        near = sorted({place[a if b == v else b] for a, b in graph.edges if v in (a, b) and place[a if b == v else b] < i})
+        tests.append(f"(i = {i - 1}" + "".join(f" AND cs[{j}] <> c" for j in near) + ")")
+    chosen = ", ".join(f"cs[{place[v]}] AS {v}" for v in kept)
+    final = f"SELECT DISTINCT {chosen} FROM st WHERE i = {len(place)}" if kept else f"SELECT count(*) > 0 AS nonempty FROM st WHERE i = {len(place)}"
+    return f"""
+WITH RECURSIVE colours AS (SELECT r_regionkey::BIGINT AS c FROM region WHERE r_regionkey < {k}),
+st(i, cs) AS (
+  SELECT 0, []::BIGINT[]
+  UNION ALL SELECT i + 1, list_append(cs, c) FROM st, colours WHERE {" OR ".join(tests)})
+{final}"""
+
+
 def nested_oracle(q: ConjunctiveQuery) -> str:
     """By EXISTS from the target outwards, for chains whose plain join multiplies rows."""
     v = q.free[0]
@@ -99,7 +123,18 @@ def _coloured(name: str, graph: I.Graph, methods=ALL, free=None, fraction: float
     q = I.coloring_query(graph, free)
     if fraction:
         q = pick_free(q, fraction)
-    _add(name, lambda spark, d: (q, W.colours(spark, d, k)), naive_oracle(q, k), methods)
+    _add(name, lambda spark, d: (q, W.colours(spark, d, k)), search_oracle(graph, q.free, k), methods)
+
+
+#: Workloads of which every atom shows in the answer, by name: the query, its oracle and its number of colours. Leaving out
+#: any atom changes the answer (see the tests), so a plan that loses one turns its keys red.
+TELLING: dict[str, tuple[ConjunctiveQuery, str, int]] = {}
+
+
+def _telling(name: str, graph: I.Graph, kept: Sequence[str], k: int = 3) -> None:
+    q = I.coloring_query(graph, kept)
+    TELLING[name] = (q, search_oracle(graph, kept, k), k)
+    _add(name, lambda spark, d: (q, W.colours(spark, d, k)), TELLING[name][1])
 
 
 for _k in (3, 5):
@@ -113,6 +148,13 @@ for _d, _name in ((0.5, "05"), (1.0, "10"), (2.0, "20"), (3.0, "30")):
     _coloured(f"random10_d{_name}", I.random_graph(10, _d))
 _coloured("random10_d30_free20", I.random_graph(10, 3.0), fraction=0.2)
 _coloured("random10_d45", I.complete_graph(10), ("bucket",))
+_telling("apath5_pendants_k2", I.structured_graph("apath", 5), ("d0", "d1", "d2", "d3", "d4"), 2)
+_telling("apath5_lists", I.structured_graph("apath", 5), ("p0", "d0", "d1", "d2", "d3", "p4", "d4"))
+_telling("ladder5_lists", I.structured_graph("ladder", 5), ("a0", "b0", "b2", "a4", "b4"))
+for _f in ("augladder", "circladder"):
+    _telling(f"{_f}4_pendants", I.structured_graph(_f, 4), tuple(f"{x}{i}" for i in range(4) for x in "cd"))
+_telling("random10_d10_lists", I.random_graph(10, 1.0), ("v0", "v2", "v4", "v6", "v7", "v8", "v9"))
+_telling("random10_d15_lists", I.random_graph(10, 1.5, 46), ("v0", "v2", "v3", "v4", "v5", "v6"))
 _coloured("bool_ladder5", I.structured_graph("ladder", 5), free=())
 _coloured("bool_k4", I.complete_graph(4), free=())
 for _k in (2, 3, 4, 5):
@@ -136,7 +178,8 @@ _sat(2, 8, 10)
 def _count(family: str, n: int) -> None:
     q = I.coloring_query(I.structured_graph(family, n), ())
     QUERIES[f"{family}{n}_count"] = lambda spark, d: extend.count_solutions(q, W.colours(spark, d))
-    ORACLES[f"{family}{n}_count"] = _with(q, f"SELECT count(*)::DECIMAL(38, 0) AS n_solutions FROM ({sqltext.naive(q.with_free(q.variables), COLUMNS).replace('SELECT DISTINCT', 'SELECT')}) s")
+    graph = I.structured_graph(family, n)
+    ORACLES[f"{family}{n}_count"] = f"SELECT count(*)::DECIMAL(38, 0) AS n_solutions FROM ({search_oracle(graph, graph.vertices)}) s"
 
 
 for _f, _n in (("ladder", 5), ("apath", 5), ("augladder", 3), ("circladder", 3)):
@@ -164,6 +207,43 @@ def _rule(name: str, text: str, make: Callable[[SparkSession, str], W.Workload],
     _add(name, make, naive_oracle(parse_rule(text)), methods)
 
 
+def _told(name: str, text: str, oracle: str, make: Callable[[SparkSession, str], W.Workload], methods=("straightforward", "early", "reorder", "bucket", "treedec")) -> None:
+    TELLING[name] = (parse_rule(text), oracle, 3)
+    _add(name, make, oracle, methods)
+
+
+_told("returned_walk2", W.RETURNED_WALK[2], """
+WITH step AS (SELECT DISTINCT r.l_suppkey AS a, x.l_suppkey AS b FROM lineitem r JOIN lineitem x ON x.l_partkey = r.l_partkey
+              WHERE r.l_returnflag = 'R' AND r.l_quantity >= 49 AND x.l_returnflag = 'A' AND x.l_quantity >= 49)
+SELECT DISTINCT p.a AS s0, q.b AS s2 FROM step p JOIN step q ON p.b = q.a""", partial(W.returned_walk, hops=2))
+_told("returned_walk3", W.RETURNED_WALK[3], """
+WITH step AS (SELECT DISTINCT r.l_suppkey AS a, x.l_suppkey AS b FROM lineitem r JOIN lineitem x ON x.l_partkey = r.l_partkey
+              WHERE r.l_returnflag = 'R' AND r.l_quantity >= 49 AND x.l_returnflag = 'A' AND x.l_quantity >= 49)
+SELECT DISTINCT p.a AS s0, r.b AS s3 FROM step p JOIN step q ON p.b = q.a JOIN step r ON q.b = r.a""", partial(W.returned_walk, hops=3))
+_told("home_customers", W.HOME_CUSTOMERS, """
+SELECT c_custkey AS c, n_regionkey::BIGINT AS r FROM customer JOIN nation ON n_nationkey = c_nationkey WHERE EXISTS (
+  SELECT 1 FROM orders JOIN lineitem ON l_orderkey = o_orderkey WHERE o_custkey = c_custkey AND l_suppkey IN (SELECT s_suppkey FROM supplier WHERE s_nationkey = c_nationkey))""",
+      lambda spark, d: (parse_rule(W.HOME_CUSTOMERS), C.star_relations(spark, d)))
+_told("paired_lines", W.PAIRED_LINES, """
+SELECT DISTINCT a.l_orderkey AS o, x.p_brand AS b FROM lineitem a JOIN lineitem z ON z.l_orderkey = a.l_orderkey AND z.l_suppkey = a.l_suppkey
+JOIN part x ON x.p_partkey = a.l_partkey WHERE a.l_linenumber = 1 AND z.l_linenumber = 2 AND x.p_brand = (SELECT p_brand FROM part y WHERE y.p_partkey = z.l_partkey)""",
+      lambda spark, d: (parse_rule(W.PAIRED_LINES), C.star_relations(spark, d)))
+_told("returning_customers", W.RETURNING_CUSTOMERS, """
+SELECT r_name AS name, c_custkey AS c FROM customer, nation, region WHERE c_nationkey = n_nationkey AND n_regionkey = r_regionkey
+  AND c_custkey IN (SELECT o_custkey FROM orders WHERE o_orderkey IN (SELECT l_orderkey FROM lineitem WHERE l_returnflag = 'R' AND l_quantity >= 49))""",
+      lambda spark, d: (parse_rule(W.RETURNING_CUSTOMERS), C.star_relations(spark, d)), ("straightforward", "early", "reorder", "bucket", "treedec", "semijoin"))
+_told("rare_events", W.RARE_EVENTS, """
+WITH rare AS (SELECT DISTINCT user_id AS u, event_type AS t FROM events WHERE value > 190), often AS (SELECT DISTINCT user_id AS u, event_type AS t FROM events WHERE value > 100)
+SELECT DISTINCT a.u AS u0, b.u AS u1 FROM rare a, rare b WHERE (a.u, b.t) IN (SELECT u, t FROM often) AND (b.u, a.t) IN (SELECT u, t FROM often)""",
+      lambda spark, d: (parse_rule(W.RARE_EVENTS), C.other_relations(spark, d)))
+_told("role_ends", W.ROLE_ENDS, """
+WITH t AS (SELECT DISTINCT role AS a, lead(role) OVER (PARTITION BY conv_id ORDER BY turn) AS b FROM conversations), n AS (SELECT a, b FROM t WHERE b IS NOT NULL)
+SELECT DISTINCT x.a AS x0, (z.b) AS x3 FROM n x, n z WHERE EXISTS (SELECT 1 FROM n y WHERE y.a = x.b AND y.b = z.a)""",
+      lambda spark, d: (parse_rule(W.ROLE_ENDS), C.other_relations(spark, d)))
+_told("two_sided_nations", W.TWO_SIDED, """
+WITH sold AS (SELECT s_nationkey::BIGINT AS n, p_brand AS b, p_size::BIGINT AS z, l_returnflag AS f FROM lineitem JOIN supplier ON s_suppkey = l_suppkey JOIN part ON p_partkey = l_partkey WHERE l_quantity >= 49)
+SELECT DISTINCT n, b, z FROM sold WHERE f = 'R' AND (n, z) IN (SELECT n, z FROM sold WHERE f = 'A')""",
+      lambda spark, d: (parse_rule(W.TWO_SIDED), C.star_relations(spark, d)))
 _rule("same_nation_cycle", "ans(r) <- cust(c, n), ord(o, c), li(o, s), supp(s, n), nat(n, r)", W.same_nation_cycle, ALL)
 ORACLES["snowflake"] = "SELECT DISTINCT r_name AS name FROM region JOIN nation ON n_regionkey = r_regionkey JOIN customer ON c_nationkey = n_nationkey JOIN orders ON o_custkey = c_custkey JOIN lineitem ON l_orderkey = o_orderkey"
 _add("snowflake", W.snowflake, ORACLES.pop("snowflake"), ("straightforward", "early", "bucket", "semijoin"))
@@ -241,17 +321,23 @@ ORACLES["knn_color_bucket"] = _SIMILAR + _COLOURED
 
 
 def minibucket_superset_ratio(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Answers of mini-buckets over exact answers, for bounds 2 and 3, on a graph that two colours do not fit."""
-    q, cat = W.coloring(spark, sf_dir, I.structured_graph("circladder", 5, dangling=False), k=2)
+    """Answers of mini-buckets beside exact ones: at bound 2 each edge is projected alone, so that of the constraints those
+    between kept vertices stay; at a bound of all variables no bucket is split."""
+    q, cat = W.coloring(spark, sf_dir, I.structured_graph("ladder", 5), TELLING["ladder5_lists"][0].free)
     exact = run(q, cat, "bucket").agg(F.count(F.lit(1)).alias("n_exact"))
     out = None
-    for bound in (2, 3, 6):
+    for bound in (2, 10):
         row = run(q, cat, "minibucket", bound=bound).agg(F.count(F.lit(1)).alias("n_upper")).join(exact, F.lit(True)).select(F.lit(bound).cast("long").alias("bound"), "n_upper", "n_exact")
         out = row if out is None else out.union(row)
     return out
 
 
 QUERIES["minibucket_superset_ratio"] = minibucket_superset_ratio
+ORACLES["minibucket_superset_ratio"] = f"""
+WITH x AS (SELECT count(*) AS n FROM ({TELLING["ladder5_lists"][1]}) s),
+d AS (SELECT r_regionkey AS c FROM region WHERE r_regionkey < 3),
+u AS (SELECT count(*) AS n FROM d a0, d b0, d b2, d a4, d b4 WHERE a0.c <> b0.c AND a4.c <> b4.c)
+SELECT 2::BIGINT AS bound, u.n AS n_upper, x.n AS n_exact FROM u, x UNION ALL SELECT 10, n, n FROM x"""
 _FAMILIES = (("apath", 3, 2), ("ladder", 4, 3), ("augladder", 4, 3), ("circladder", 5, 4))
 
 
@@ -361,12 +447,12 @@ ORACLES["containment"] = "SELECT * FROM (VALUES ('triangle in path', TRUE), ('pa
 def compile_growth(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Atoms and compiled plans of 3-SAT over five variables at integral densities; the seconds are left to the bench."""
     cat = C.truth_relations(spark, C.table(spark, sf_dir, "region"), 3)
-    made = [(float(d), I.sat_query(I.random_clauses(3, 5, 5 * d))) for d in (1, 2, 3)]
+    made = [(float(d), I.sat_query(I.random_clauses(3, 5, 5 * d))) for d in range(1, 9)]
     return compile_study(spark, cat, made).select(F.col("density").cast("long").alias("density"), "method", "atoms", (F.col("compile_s") > 0).alias("compiled"))
 
 
 QUERIES["compile_growth"] = compile_growth
-ORACLES["compile_growth"] = "SELECT d::BIGINT AS density, m AS method, (5 * d)::BIGINT AS atoms, TRUE AS compiled FROM (VALUES (1), (2), (3)) t(d), (VALUES ('naive'), ('straightforward')) u(m)"
+ORACLES["compile_growth"] = "SELECT d::BIGINT AS density, m AS method, (5 * d)::BIGINT AS atoms, TRUE AS compiled FROM range(1, 9) t(d), (VALUES ('naive'), ('straightforward')) u(m)"
 
 
 def frame_front(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -421,6 +507,17 @@ def _searched(search: Callable) -> Query:
     return query
 
 
-for _s in (extend.order_genetic, extend.order_annealing):
+def method_standings(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return standings(_measured(spark)).select("method", "n", "dense_place", "third", "second_best", F.round("moving", 6).alias("moving"), "at_second")
+
+
+QUERIES["method_standings"] = method_standings
+ORACLES["method_standings"] = f"""
+WITH p AS (SELECT method, n, coalesce(w::DOUBLE, 2 * n + 1) AS s FROM {_POINTS})
+SELECT method, n, dense_rank() OVER (PARTITION BY n ORDER BY s)::INTEGER AS dense_place, ntile(3) OVER (PARTITION BY n ORDER BY s, method)::INTEGER AS third,
+       nth_value(s, 2) OVER (PARTITION BY n ORDER BY s, method ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING) AS second_best,
+       round(avg(s) OVER (PARTITION BY method ORDER BY n RANGE BETWEEN 1 PRECEDING AND 1 FOLLOWING), 6) AS moving,
+       nth_value(s, 2) OVER (PARTITION BY method ORDER BY n ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING) AS at_second FROM p"""
+for _s in (extend.order_genetic, extend.order_annealing, extend.order_exhaustive):
     QUERIES[f"same_nation_cycle_{_s.__name__}"] = _searched(_s)
     ORACLES[f"same_nation_cycle_{_s.__name__}"] = ORACLES["same_nation_cycle_bucket"]

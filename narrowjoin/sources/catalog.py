@@ -105,6 +105,11 @@ def star_relations(spark: SparkSession, sf_dir: str) -> dict[str, Relation]:
         "li": (_keys(t["lineitem"], o="l_orderkey", s="l_suppkey"), False),
         "sp": (_keys(t["lineitem"], s="l_suppkey", p="l_partkey"), False),
         "sp_sel": (_keys(t["lineitem"].where("l_returnflag = 'R' and l_quantity >= 49"), s="l_suppkey", p="l_partkey"), False),
+        "sp_ret": (_keys(t["lineitem"].where("l_returnflag = 'R' and l_quantity >= 49"), s="l_suppkey", p="l_partkey"), False),
+        "sp_acc": (_keys(t["lineitem"].where("l_returnflag = 'A' and l_quantity >= 49"), s="l_suppkey", p="l_partkey"), False),
+        "li_ret": (_keys(t["lineitem"].where("l_returnflag = 'R' and l_quantity >= 49"), o="l_orderkey", s="l_suppkey"), False),
+        "line1": (_keys(t["lineitem"].where("l_linenumber = 1"), o="l_orderkey", p="l_partkey", s="l_suppkey"), False),
+        "line2": (_keys(t["lineitem"].where("l_linenumber = 2"), o="l_orderkey", p="l_partkey", s="l_suppkey"), False),
         "lips": (_keys(t["lineitem"], o="l_orderkey", p="l_partkey", s="l_suppkey"), False),
         "brand": (_keys(t["part"], p="p_partkey", b="p_brand"), True),
         "ptype": (_keys(t["part"], p="p_partkey", t="p_type"), True),
@@ -121,6 +126,7 @@ def other_relations(spark: SparkSession, sf_dir: str) -> dict[str, Relation]:
     made = {
         "did": (_keys(t["events"], u="user_id", t="event_type"), False),
         "did_sparse": (_keys(t["events"].where("value > 100"), u="user_id", t="event_type"), False),
+        "did_rare": (_keys(t["events"].where("value > 190"), u="user_id", t="event_type"), False),
         "prop": (t["events"].select(F.col("user_id").alias("u"), F.get_json_object("props", "$.k").cast("long").alias("k")), False),
         "doc": (_keys(t["documents"], d="doc_id", l="lang", s="source"), True),
         "lab": (_keys(t["labels"], d="doc_id", q="quality", t="toxic"), False),

@@ -107,10 +107,25 @@ def event_ladder(spark: SparkSession, sf_dir: str, rungs: int, sparse: bool = Fa
 
 
 def doc_metadata(spark: SparkSession, sf_dir: str) -> Workload:
-    """Language and quality of labelled documents that share language, quality and toxicity with one of another source."""
+    """Language and quality of labelled documents that share language, quality and toxicity with a document, itself included."""
     return parse_rule("ans(l, q) <- doc(d, l, s), doc(d2, l, s2), lab(d, q, t), lab(d2, q, t)"), C.other_relations(spark, sf_dir)
 
 
+#: Queries in which every atom matters: their targets can't be met by matching a row with itself.
+RETURNED_WALK = {h: f"ans(s0, s{h}) <- " + ", ".join(f"sp_ret(s{i}, p{i}), sp_acc(s{i + 1}, p{i})" for i in range(h)) for h in (2, 3)}
+HOME_CUSTOMERS = "ans(c, r) <- cust(c, n), ord(o, c), li(o, s), supp(s, n), nat(n, r)"
+PAIRED_LINES = "ans(o, b) <- line1(o, p, s), line2(o, p2, s), brand(p, b), brand(p2, b)"
+RETURNING_CUSTOMERS = "ans(name, c) <- reg(r, name), nat(n, r), cust(c, n), ord(o, c), li_ret(o, _)"
+RARE_EVENTS = "ans(u0, u1) <- did_rare(u0, t0), did_rare(u1, t1), did_sparse(u0, t1), did_sparse(u1, t0)"
+ROLE_ENDS = "ans(x0, x3) <- next(x0, x1), next(x1, x2), next(x2, x3)"
+TWO_SIDED = "ans(n, b, z) <- supp(s, n), sp_ret(s, p), brand(p, b), psize(p, z), supp(s2, n), sp_acc(s2, p2), psize(p2, z)"
+
+
+def returned_walk(spark: SparkSession, sf_dir: str, hops: int) -> Workload:
+    """From a supplier of returned bulk lines over the part to suppliers of accepted ones, and on; both ends stay."""
+    return parse_rule(RETURNED_WALK[hops]), C.star_relations(spark, sf_dir)
+
+
 def role_path(spark: SparkSession, sf_dir: str, length: int) -> Workload:
     return parse_rule("ans(x0) <- " + ", ".join(f"next(x{i}, x{i + 1})" for i in range(length))), C.other_relations(spark, sf_dir)
 
