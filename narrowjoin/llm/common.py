@@ -13,6 +13,7 @@ import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 #: Bytes of text that a Python task takes up at once; a longer text is a slice of its own.
 SLICE = 4 << 20
@@ -41,6 +42,15 @@ def shared_dir(spark: SparkSession) -> str:
     return _roots[app]
 
 
+#: Short rows (some tens of bytes) up to which a table is sent to every task.
+SENT_ROWS = 500_000
+
+
+def sent_if_few(table: DataFrame, limit: int = SENT_ROWS) -> DataFrame:
+    """A written table of short rows for the smaller side of a join: sent to all tasks behind a count, else merged."""
+    return F.broadcast(table) if table.limit(limit + 1).count() <= limit else table.hint("merge")
+
+
 def delete(spark: SparkSession, path: str) -> None:
     where = spark._jvm.org.apache.hadoop.fs.Path(path)
     where.getFileSystem(spark._jsc.hadoopConfiguration()).delete(where, True)

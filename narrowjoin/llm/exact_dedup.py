@@ -17,7 +17,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from narrowjoin.llm.common import SPACES, fresh, stage
+from narrowjoin.llm.common import SPACES, fresh, sent_if_few, stage
 
 #: Entries of a bucket.
 CAPACITY = 20_000
@@ -79,9 +79,10 @@ def _best(text: Column | str) -> Column:
 
 def chains(docs: DataFrame, index: DataFrame, key_of) -> DataFrame:  # noqa: ANN001
     """Links (key, sha, group_size, best) of the keys with several rows, made by the owner tasks of their buckets."""
-    several = index.where("n_rows > 1").select(F.col("key").alias("i_key"), "prefix", "local_depth")
-    rows = docs.withColumn("norm", normalised(F.col("text"))).withColumn("key", key_of(F.col("norm")))
-    mine = rows.join(several, F.col("key") == F.col("i_key")).drop("i_key")
+    several = stage(index.where("n_rows > 1").select(F.col("key").alias("i_key"), "prefix", "local_depth"), "hash-several")
+    keyed = docs.withColumn("key", key_of(normalised(F.col("text"))))
+    # where these keys can be sent, only rows of several move; else texts are dealt once, without their normalised form
+    mine = keyed.join(sent_if_few(several), F.col("key") == F.col("i_key")).drop("i_key").withColumn("norm", normalised(F.col("text")))
     piece = F.pmod(F.xxhash64("doc_id"), F.lit(PIECES))
     pieces = stage(mine.groupBy("prefix", "local_depth", "key", "norm", piece.alias("piece")).agg(F.count(F.lit(1)).alias("n"), F.max(_best("text")).alias("best")), "hash-pieces")
     # one owner task for each bucket: the grouping below needs no exchange of its own
@@ -119,7 +120,7 @@ def exact_groups(docs: DataFrame, key_bits: int = 64, capacity: int = CAPACITY)
 def drop_exact_copies(docs: DataFrame, **options) -> DataFrame:
     """``docs`` without the rows that :func:`exact_groups` drops; columns unchanged. Rows of one id are told apart by digest."""
     id_, sha = fresh(docs, "id"), fresh(docs, "sha")
-    dropped = exact_groups(docs, **options).where("not kept").select(F.col("doc_id").alias(id_), F.col("text_sha256").alias(sha)).distinct()
+    dropped = stage(exact_groups(docs, **options).where("not kept").select(F.col("doc_id").alias(id_), F.col("text_sha256").alias(sha)).distinct(), "hash-dropped")
     own = F.sha2(normalised(docs["text"].cast("string")).cast("binary"), 256)
-    return docs.join(dropped, docs["doc_id"].cast("long").eqNullSafe(F.col(id_)) & (own == F.col(sha)), "left_anti")
+    return docs.join(sent_if_few(dropped), docs["doc_id"].cast("long").eqNullSafe(F.col(id_)) & (own == F.col(sha)), "left_anti")
 

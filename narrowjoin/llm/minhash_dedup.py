@@ -24,7 +24,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from xxhash import xxh128_intdigest
 
-from narrowjoin.llm.common import fresh, grouped, mapped, stage, utf8
+from narrowjoin.llm.common import fresh, grouped, mapped, sent_if_few, stage, utf8
 from narrowjoin.llm.hashing import mix, window_hashes, word_codes
 
 WORDS, BANDS, ROWS = 5, 40, 7
@@ -319,5 +319,5 @@ def components(docs: DataFrame, width: int = WORDS, percent: int = PERCENT, band
 def drop_near_copies(docs: DataFrame, **options) -> DataFrame:
     """``docs`` with one document of each component, the smallest doc_id; columns unchanged. An id is one document (see above)."""
     id_ = fresh(docs, "id")
-    dropped = components(docs, **options).where("not kept").select(F.col("doc_id").alias(id_)).distinct()
-    return docs.join(dropped, docs["doc_id"].cast("long") == F.col(id_), "left_anti")
+    dropped = stage(components(docs, **options).where("not kept").select(F.col("doc_id").alias(id_)).distinct(), "near-dropped")
+    return docs.join(sent_if_few(dropped), docs["doc_id"].cast("long") == F.col(id_), "left_anti")

@@ -112,7 +112,9 @@ def test_verdicts_come_through_the_index(spark):
     assert links.count() < exact_dedup.chains(rows, index.withColumn("n_rows", F.lit(2)), key_of).count()
 
 
-def test_drop_exact_copies_keeps_clashing_columns(spark):
+@pytest.mark.parametrize("limit", [0, 500_000])
+def test_drop_exact_copies_keeps_clashing_columns(spark, monkeypatch, limit):
+    monkeypatch.setattr(exact_dedup, "sent_if_few", lambda t: common.sent_if_few(t, limit))
     rows = [(1, "a b", 7, "x", "p"), (2, "ab", 8, "y", "q"), (3, "c", 9, "z", "r"), (3, "c", 9, "z", "r")]
     docs = spark.createDataFrame(rows, "doc_id long, text string, id long, SHA string, _h string")
     out = exact_dedup.drop_exact_copies(docs)
