@@ -16,12 +16,16 @@ SF_DIR = os.environ.get("BENCH_SF_DIR", "/root/testdata/sf0.1")
 CPUS = os.environ.get("BENCH_CPUS", "8")
 #: name -> (workload, its arguments, method): sizes past the point where narrow intermediates pay.
 HEADLINE = {
-    "ladder12_straightforward": ("structured_coloring", ("ladder", 12), "straightforward"),
-    "ladder12_early": ("structured_coloring", ("ladder", 12), "early"),
-    "ladder12_bucket": ("structured_coloring", ("ladder", 12), "bucket"),
-    "augladder4_early": ("structured_coloring", ("augladder", 4), "early"),
-    "augladder4_bucket": ("structured_coloring", ("augladder", 4), "bucket"),
+    "ladder14_straightforward": ("structured_coloring", ("ladder", 14), "straightforward"),
+    "ladder14_early": ("structured_coloring", ("ladder", 14), "early"),
+    "ladder14_bucket": ("structured_coloring", ("ladder", 14), "bucket"),
+    "augladder6_early": ("structured_coloring", ("augladder", 6), "early"),
+    "augladder6_bucket": ("structured_coloring", ("augladder", 6), "bucket"),
+    "augladder6_straightforward": ("structured_coloring", ("augladder", 6), "straightforward"),
+    "random12_d30_straightforward": ("random_coloring", (12, 3.0), "straightforward"),
+    "random12_d30_early": ("random_coloring", (12, 3.0), "early"),
     "random12_d30_bucket": ("random_coloring", (12, 3.0), "bucket"),
+    "snowflake_bucket": ("snowflake", (), "bucket"),
     "walk2_bucket": ("supplier_walk", (2, False), "bucket"),
     "same_nation_cycle_bucket": ("same_nation_cycle", (), "bucket"),
     "snowflake_semijoin": ("snowflake", (), "semijoin"),
@@ -68,46 +72,78 @@ def headline(spark) -> dict[str, float]:
     return out
 
 
-def study(spark, timeout_s: float = 60.0, seeds: int = 3) -> list[dict]:
-    """Density and order scaling on random graphs, order scaling on the structured families; time-outs are rows too."""
-    from narrowjoin.functions.measure import measure
-    from narrowjoin.sources import workloads as W
+#: Points of the study: (experiment, what grows, its values, density, fraction of targets). Orders of random graphs are those
+#: that the baseline reaches within the limit; the families go on until a method is late.
+STUDY = [
+    ("ladder", "n", (3, 5, 7, 9, 11, 13, 16), 0.0, 0.0), ("augladder", "n", (3, 4, 5, 6, 7, 8, 10), 0.0, 0.0), ("apath", "n", (4, 6, 8, 10, 12, 16), 0.0, 0.0),
+    ("circladder", "n", (3, 4, 5, 6, 7, 8), 0.0, 0.0), ("random-density", "density", (0.5, 1.0, 2.0, 3.0, 4.0, 6.0), 0.0, 0.0), ("random-order", "n", (10, 12, 14, 16), 3.0, 0.0),
+    ("random-order", "n", (13, 15, 17), 6.0, 0.0), ("ladder", "n", (3, 5, 7, 9, 11), 0.0, 0.2), ("augladder", "n", (3, 4, 5, 6, 7), 0.0, 0.2), ("random-density", "density", (0.5, 1.0, 2.0, 3.0, 6.0), 0.0, 0.2),
+]
+DENSITY_ORDER = 14
+
 
-    rows, late = [], {}
-    methods = ("straightforward", "early", "reorder", "bucket")
+def study(spark, budget_s: float, timeout_s: float = 15.0, seeds: int = 1) -> list[dict]:
+    """Density and order scaling on random graphs, order scaling on the structured families, compile times by density.
+
+    Smaller values of every experiment come before larger ones of any. Time-outs are rows, and so is what the budget of
+    seconds left out.
+    """
+    from narrowjoin.functions.measure import compile_study, cost_based_study, measure
+    from narrowjoin.sources import catalog as C
+    from narrowjoin.sources import instances as I
+    from narrowjoin.sources import workloads as W
 
-    def point(family: str, n: int, density: float, made, seed: int, fraction: float) -> None:
-        for m in methods:
-            key = (family, m, fraction, density if family == "random-order" else 0)
-            if late.get(key, 1 << 30) < n:
-                rows.append({"family": family, "n": n, "density": density, "free": fraction, "seed": seed, "method": m, "status": "skipped after a time-out at a smaller order"})
+    rows, late, began = [], {}, time.perf_counter()
+    W.colours(spark, SF_DIR)
+    for m in ("straightforward", "early", "reorder", "bucket"):
+        measure(*W.structured_coloring(spark, SF_DIR, "ladder", 3), m, timeout_s)  # warm-up
+    cat = C.truth_relations(spark, C.table(spark, SF_DIR, "region"), 3)
+    sat = [(float(d), I.sat_query(I.random_clauses(3, 5, 5 * d))) for d in range(1, 9)]
+    for r in compile_study(spark, cat, sat).collect():
+        rows.append({"experiment": "compile", **{k: round(v, 3) if isinstance(v, float) else v for k, v in r.asDict().items()}, "status": "ok"})
+    rows += [{"experiment": "compile", **r} for r in cost_based_study(spark, cat, sat[:3], 15, timeout_s)]
+    for step in range(max(len(p[2]) for p in STUDY)):
+        for name, grows, values, density, fraction in STUDY:
+            if step >= len(values):
                 continue
-            q, cat = made(spark, SF_DIR)
-            r = measure(q, cat, m, timeout_s)
-            if r.status == "timeout" and family != "random-density":
-                late[key] = n
-            rows.append({"family": family, "n": n, "density": density, "free": fraction, "seed": seed, "method": m, "width": r.width, "generate_s": round(r.generate_s, 3), "compile_s": round(r.compile_s, 3), "execute_s": round(r.execute_s, 3), "rows": r.rows, "status": r.status})
-            print(json.dumps(rows[-1]), file=sys.stderr, flush=True)
-
-    for fraction in (0.0, 0.2):
-        for family in ("apath", "ladder", "augladder", "circladder"):
-            for n in (3, 5, 7, 10, 15, 20):
-                point(family, n, 0.0, lambda s, d, f=family, k=n: W.structured_coloring(s, d, f, k, fraction), 0, fraction)
-        for density in (0.5, 1.0, 2.0, 3.0, 4.0, 6.0):
-            for seed in range(seeds):
-                point("random-density", 14, density, lambda s, d, x=density, y=seed: W.random_coloring(s, d, 14, x, fraction, y), seed, fraction)
-        for density in (3.0, 6.0):
-            for n in (13, 15, 17, 20):
-                for seed in range(seeds):
-                    point("random-order", n, density, lambda s, d, k=n, x=density, y=seed: W.random_coloring(s, d, k, x, fraction, y), seed, fraction)
+            n, d = (values[step], density) if grows == "n" else (DENSITY_ORDER, values[step])
+            for seed in range(seeds if name.startswith("random") else 1):
+                for m in ("straightforward", "early", "reorder", "bucket"):
+                    row = {"experiment": name, "n": n, "density": d, "free": fraction, "seed": seed, "method": m}
+                    key = (name, density, fraction, m)
+                    if late.get(key):
+                        row["status"] = "skipped behind a time-out"
+                    elif time.perf_counter() - began > budget_s:
+                        row["status"] = "not reached"
+                    else:
+                        q, c = W.random_coloring(spark, SF_DIR, n, d, fraction, seed) if name.startswith("random") else W.structured_coloring(spark, SF_DIR, name, n, fraction)
+                        r = measure(q, c, m, timeout_s)
+                        late[key] = r.status == "timeout" and grows == "n"
+                        row |= {"atoms": r.atoms, "width": r.width, "generate_s": round(r.generate_s, 3), "compile_s": round(r.compile_s, 3), "execute_s": round(r.execute_s, 3), "rows": r.rows, "status": r.status}
+                    rows.append(row)
+                    print(json.dumps(row), file=sys.stderr, flush=True)
     return rows
 
 
+def slopes(spark, rows: list[dict]) -> list[dict]:
+    """Of each method and experiment over orders the slope of the logarithm of its median execution time."""
+    from narrowjoin.functions.measure import log_slope, summarize
+
+    done = [r for r in rows if r["experiment"] not in ("compile", "random-density") and r["status"] == "ok"]
+    frame = spark.createDataFrame([(f"{r['experiment']} {r['density']:g} free {r['free']:g} {r['method']}", r["n"], r["execute_s"], r["compile_s"], r["width"], r["status"]) for r in done], "method string, n int, execute_s double, compile_s double, width int, status string")
+    found = log_slope(summarize(frame, ("method", "n"))).where("points > 2").orderBy("method").collect()
+    return [{"arm": r["method"], "slope": round(r["slope"], 3), "points": r["points"]} for r in found]
+
+
 def main() -> None:
     spark = session()
     if "--study" in sys.argv:
-        for r in study(spark):
-            print(json.dumps(r))
+        budget = float(sys.argv[sys.argv.index("--study") + 1]) if sys.argv[-1] != "--study" else 3600.0
+        rows = study(spark, budget)
+        out = ROOT / "results"
+        out.mkdir(exist_ok=True)
+        (out / "study.jsonl").write_text("".join(json.dumps(r) + "\n" for r in rows))
+        (out / "slopes.jsonl").write_text("".join(json.dumps(r) + "\n" for r in slopes(spark, rows)))
         return
     spark.read.parquet(f"{SF_DIR}/region.parquet").count()
     found = headline(spark)

@@ -97,11 +97,11 @@ def project(df: DataFrame, out: Iterable[str], dedupe: bool, mode: str = "twopha
 
 @dataclass(frozen=True)
 class Part:
-    """A frame, a proven bound on its rows (None: none), and whether it is an atom as it was bound."""
+    """A frame, a proven bound on its rows (None: none), and the steps below it: 0 for atoms and joins of atoms."""
 
     df: DataFrame
     rows: int | None = None
-    atom: bool = False
+    steps: int = 0
 
 
 def domains(q: ConjunctiveQuery, catalog: Catalog) -> dict[str, int]:
@@ -124,15 +124,15 @@ def bound_rows(out: Iterable[str], had: int | None, sizes: Mapping[str, int]) ->
 
 
 def join_parts(left: Part, right: Part, hint: str | None = None) -> Part:
-    """A natural join. Of two sides that are small by construction one is broadcast, an atom rather than a step's result:
-    the other side then stays the one partition that it is, and neither this join nor the dedupe behind it has an exchange."""
-    rows = None if left.rows is None or right.rows is None else left.rows * right.rows
+    """A natural join. Of two sides that are small by construction one is broadcast, the one with fewer steps below, which
+    else would run as a job of its own: the other side then stays the one partition that it is, and neither this join nor
+    the dedupe behind it has an exchange."""
+    rows, steps = None if left.rows is None or right.rows is None else left.rows * right.rows, max(left.steps, right.steps)
     if hint is None and rows is not None:
-        send = min((p for p in (left, right)), key=lambda p: (not p.atom, p.rows))
+        send = min((left, right), key=lambda p: (p.steps, p.rows))
         if send.rows <= SMALL_ROWS:
-            small = Part(F.broadcast(send.df), send.rows)
-            return Part(join_step(small.df, right.df) if send is left else join_step(left.df, small.df), rows)
-    return Part(join_step(left.df, right.df, hint), rows)
+            return Part(join_step(F.broadcast(left.df), right.df) if send is left else join_step(left.df, F.broadcast(right.df)), rows, steps)
+    return Part(join_step(left.df, right.df, hint), rows, steps)
 
 
 def fold(plan: PlanNode, q: ConjunctiveQuery, catalog: Catalog, hint: str | None = None, mode: str = "twophase", staged: bool = False, every: int = 0) -> DataFrame:
@@ -165,7 +165,7 @@ def fold(plan: PlanNode, q: ConjunctiveQuery, catalog: Catalog, hint: str | None
                 return empty_answer(df.sparkSession, q, types)
             if part.rows is not None:
                 df = df.coalesce(1)
-        made[id(n)] = Part(df, bound_rows(n.out, part.rows, sizes) if n.dedupe else part.rows)
+        made[id(n)] = Part(df, bound_rows(n.out, part.rows, sizes) if n.dedupe else part.rows, part.steps + 1)
     df = made[id(plan)].df
     return bit(df) if q.is_boolean else df.select(*q.free)
 
@@ -173,7 +173,7 @@ def fold(plan: PlanNode, q: ConjunctiveQuery, catalog: Catalog, hint: str | None
 def scan_part(n: Scan, q: ConjunctiveQuery, catalog: Catalog, joined: Iterable[str], types: dict[str, T.DataType]) -> Part:
     a = q.atoms[n.atom]
     r = catalog[a.relation]
-    return Part(bind_atom(a, r, n.out, joined, types, n.dedupe), r.rows, True)
+    return Part(bind_atom(a, r, n.out, joined, types, n.dedupe), r.rows)
 
 
 def bit(df: DataFrame) -> DataFrame:

@@ -30,17 +30,17 @@ def count_solutions(q: ConjunctiveQuery, catalog: Catalog, order: str | Sequence
     for n in inner_nodes(plan):
         if isinstance(n, Scan):
             part = scan_part(n, q, catalog, joined, types)
-            made[id(n)] = Part(part.df.withColumn(WEIGHT, one), part.rows, True)
+            made[id(n)] = Part(part.df.withColumn(WEIGHT, one), part.rows)
             continue
         part = made.pop(id(n.children[0]))
         for c in n.children[1:]:
             other = made.pop(id(c))
-            both = join_parts(part, Part(other.df.withColumnRenamed(WEIGHT, "_w"), other.rows, other.atom))
-            part = Part(both.df.withColumn(WEIGHT, (F.col(WEIGHT) * F.col("_w")).cast("decimal(38,0)")).drop("_w"), both.rows)
+            both = join_parts(part, Part(other.df.withColumnRenamed(WEIGHT, "_w"), other.rows, other.steps))
+            part = Part(both.df.withColumn(WEIGHT, (F.col(WEIGHT) * F.col("_w")).cast("decimal(38,0)")).drop("_w"), both.rows, both.steps)
         df = part.df
         if set(n.out) != set(n.scope):
             df = df.groupBy(*n.out).agg(F.coalesce(F.sum(WEIGHT), F.lit(0)).cast("decimal(38,0)").alias(WEIGHT))
-        made[id(n)] = Part(df, part.rows)
+        made[id(n)] = Part(df, part.rows, part.steps + 1)
     df = made[id(plan)].df
     if q.is_boolean and q.variables:
         return df.agg(F.coalesce(F.sum(WEIGHT), F.lit(0)).cast("decimal(38,0)").alias(WEIGHT))
