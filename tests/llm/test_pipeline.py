@@ -25,7 +25,7 @@ def test_run(spark, sf_dir):
         k = re.sub(r"[\x20\x09-\x0D]", "", t)
         best[k] = min(best.get(k, (1, 0)), (-len(t), i))
     left = sorted(i for _, i in best.values())
-    near = [i for i, _, _, kept in brute_near([good[i] for i in left], left) if kept]
+    near = [i for i, _, _, kept in brute_near([good[i] for i in left], left, percent=80) if kept]
     mixed = mixing.replicate(docs.where(docs.doc_id.isin(near)))
     copies = Counter(r[0] for r in mixed.select("doc_id").collect())
     lib = Tokenizer.from_file(_tokenizer_assets.path("word_bpe_49k.json"))
