@@ -35,7 +35,8 @@ BUILT_FILES = ("lock", "svg", "map", "css", "html", "png", "jpg", "sum", "snap",
 #: Least length of a value behind a name, and of a run without one.
 NAMED_LENGTH, RUN_LENGTH = 8, 16
 RUN = re.compile(rb"[A-Za-z0-9+/_=.\-]{%d,}" % RUN_LENGTH)
-NAMED = re.compile(rb"(?i)[\w.-]*(?:pass|pwd|secret|token|api_?-?key|auth|credential|private|access|bearer|_key)[\w.-]*[\"']?(?:[ \t]*(?::=|=>|=|:)[ \t]*|[ \t]+(?=[\"'`]))([\"'`]?)([^\s\"'`,;]{%d,})" % NAMED_LENGTH)
+#: The name is looked at once, where it begins, and never given back: time follows the length of the text, however long a word is.
+NAMED = re.compile(rb"(?i)(?<![\w.\-])(?=[\w.\-]*?(?:pass|pwd|secret|token|api_?-?key|auth|credential|private|access|bearer|_key))[\w.\-]++[\"']?(?:[ \t]*(?::=|=>|=|:)[ \t]*|[ \t]+(?=[\"'`]))([\"'`]?)([^\s\"'`,;]{%d,})" % NAMED_LENGTH)
 _NAME = re.compile(rb"[A-Za-z_][\w.\-]*=")
 #: Findings to learn from at most, and the forest's size.
 TRAIN_FINDINGS, TREES, DEPTH = 4000, 25, 10

@@ -616,6 +616,19 @@ def test_secret_scan(spark):
     assert secrets_scan.scan(docs_of(spark, texts).limit(0)).count() == 0
 
 
+def test_names_are_looked_at_once():
+    """The same values as a search that tries every place of a word as the name's start, in time that follows the length."""
+    plain = re.compile(secrets_scan.NAMED.pattern.replace(rb"(?<![\w.\-])(?=[\w.\-]*?", rb"[\w.\-]*").replace(rb"_key))[\w.\-]++", rb"_key)[\w.\-]*"))
+    assert plain.pattern != secrets_scan.NAMED.pattern
+    rnd = random.Random(1)
+    parts = [b"password", b"tok", b"token", b"_key", b"api_key", b"abcdefgh1", b"=", b"=>", b":", b" ", b"\n", b".", b"-", b",", b'"', b"'", "\u00e9".encode()]
+    for _ in range(20_000):
+        text = b"".join(rnd.choices(parts, k=rnd.randint(1, 14)))
+        assert [m.span(2) for m in secrets_scan.NAMED.finditer(text)] == [m.span(2) for m in plain.finditer(text)], text
+    for long in (b"a" * 2_000_000, b"pass" * 500_000):  # hours if every place were tried
+        assert [v for _, _, v, _, _ in secrets_scan.candidates(long + b" token=abcDEF123456")] == ["abcDEF123456"]
+
+
 def test_planted_secrets_of_the_documents(spark, sf_dir):
     """The query's rows against a plain pass over the whole table; every planted token is found, and little else is."""
     sf_dir = sf_dir.replace("sf0.001", "sf0.01")
