@@ -22,7 +22,8 @@ from pyspark.sql import functions as F
 
 from narrowjoin.llm.common import mapped, stage, utf8
 
-#: Labelled training rows at most, by smallest hash of the id: the bound on fitting. Everything else reads all rows.
+#: Labelled training rows at most, by smallest hash of the id: the bound on fitting, which is of the terms, their weights and
+#: the logistic model. Scoring reads all rows.
 TRAIN_ROWS = 8000
 #: Terms at most; bounds what is sent to the tasks.
 MAX_TERMS = 2000
